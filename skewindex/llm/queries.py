@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from skewindex.llm import jaccard_join
+from skewindex.llm import jaccard_join, token_codec
 from skewindex.llm.common import table
 
 QUERIES: dict = {}
@@ -18,3 +18,17 @@ def query(f):
 def op2_jaccard_join(spark, sf_dir):
     """Components of documents by Jaccard similarity >= 0.9 on 3-word shingles."""
     return jaccard_join.jaccard_groups(table(spark, sf_dir, "documents"), k=3, num=90, den=100)
+
+
+VOCABULARY = "byte_bpe_multi_50k.tiktoken"
+
+
+@query
+def op9_token_codec(spark, sf_dir):
+    """Ids of every text by the public byte-level vocabulary, as digests, and the decoded bytes'."""
+    from skewindex import _tokenizer_assets
+
+    path = _tokenizer_assets.path(VOCABULARY)
+    return token_codec.encode_documents(
+        table(spark, sf_dir, "documents"), path, _tokenizer_assets.PATTERN, token_codec.Digests(path)
+    )
