@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-from skewindex.llm import jaccard_join, token_codec
+from pyspark.sql import functions as F
+
+from skewindex.llm import jaccard_join, suffix_dedup, token_codec
 from skewindex.llm.common import table
 
 QUERIES: dict = {}
@@ -32,3 +34,12 @@ def op9_token_codec(spark, sf_dir):
     return token_codec.encode_documents(
         table(spark, sf_dir, "documents"), path, _tokenizer_assets.PATTERN, token_codec.Digests(path)
     )
+
+
+@query
+def op6_suffix_dedup(spark, sf_dir):
+    """Passages of 50 words or more that occur earlier: a row per span, with the earlier holder."""
+    spans = suffix_dedup.repeated_spans(table(spark, sf_dir, "documents"))
+    return spans.select("doc_id", F.explode("spans").alias("s")).select(
+        "doc_id", F.col("s.start").alias("start_word"), F.col("s.stop").alias("stop_word"), "s.first_doc_id"
+    )
