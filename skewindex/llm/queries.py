@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from skewindex.llm import jaccard_join, suffix_dedup, token_codec
+from skewindex.llm import entropy_mix, jaccard_join, suffix_dedup, token_codec
 from skewindex.llm.common import table
 
 QUERIES: dict = {}
@@ -43,3 +43,12 @@ def op6_suffix_dedup(spark, sf_dir):
     return spans.select("doc_id", F.explode("spans").alias("s")).select(
         "doc_id", F.col("s.start").alias("start_word"), F.col("s.stop").alias("stop_word"), "s.first_doc_id"
     )
+
+
+@query
+def op10_entropy_mix(spark, sf_dir):
+    """Copies of documents so that sources meet their target words."""
+    return entropy_mix.mix(table(spark, sf_dir, "documents"))
+
+
+ORACLES["op10_entropy_mix"] = entropy_mix.ORACLE
