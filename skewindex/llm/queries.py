@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from skewindex.llm import entropy_mix, jaccard_join, suffix_dedup, token_codec
+from skewindex.llm import entropy_mix, jaccard_join, suffix_dedup, token_codec, toxicity
 from skewindex.llm.common import table
 
 QUERIES: dict = {}
@@ -52,3 +52,21 @@ def op10_entropy_mix(spark, sf_dir):
 
 
 ORACLES["op10_entropy_mix"] = entropy_mix.ORACLE
+
+
+TOXIC_FROM = 0.3  # probability from which a document is rejected
+
+
+def toxicity_model(spark, docs, labels):
+    """The chain over the label table's categories: low quality, then toxic."""
+    categories = {"low_quality": "1 - quality", "toxic": "toxic"}
+    return toxicity.train(docs, labels, categories), list(categories)
+
+
+@query
+def op4_toxicity(spark, sf_dir):
+    """Probabilities of the categories for every document, and whether it is toxic."""
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    models, names = toxicity_model(spark, docs, table(spark, sf_dir, "labels"))
+    scored = toxicity.probabilities(docs, models, names)
+    return scored.select("doc_id", *(f"p_{n}" for n in names), (F.col("p_toxic") >= TOXIC_FROM).alias("toxic"))
