@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from skewindex.llm import entropy_mix, jaccard_join, suffix_dedup, token_codec, toxicity
+from skewindex.llm import entropy_mix, jaccard_join, suffix_dedup, tag_paths, token_codec, toxicity, zstd_language
 from skewindex.llm.common import table
 
 QUERIES: dict = {}
@@ -70,3 +70,17 @@ def op4_toxicity(spark, sf_dir):
     models, names = toxicity_model(spark, docs, table(spark, sf_dir, "labels"))
     scored = toxicity.probabilities(docs, models, names)
     return scored.select("doc_id", *(f"p_{n}" for n in names), (F.col("p_toxic") >= TOXIC_FROM).alias("toxic"))
+
+
+@query
+def op5_tag_paths(spark, sf_dir):
+    """Main text of every page."""
+    return tag_paths.extract(table(spark, sf_dir, "pages"))
+
+
+@query
+def op7_zstd_language(spark, sf_dir):
+    """Language of every document, learned from the rows that are not held out."""
+    docs = table(spark, sf_dir, "documents")
+    said = zstd_language.predict(docs, zstd_language.learn(docs))
+    return said.select("doc_id", zstd_language.held_out(F.col("doc_id")).alias("held_out"), "lang_pred", "score", "rejected")
