@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from skewindex.llm import entropy_mix, jaccard_join, suffix_dedup, tag_paths, token_codec, toxicity, zstd_language
+from skewindex.llm import cover_tree, entropy_mix, jaccard_join, nn_descent, suffix_dedup, tag_paths, token_codec, toxicity, zstd_language
 from skewindex.llm.common import table
 
 QUERIES: dict = {}
@@ -84,3 +84,27 @@ def op7_zstd_language(spark, sf_dir):
     docs = table(spark, sf_dir, "documents")
     said = zstd_language.predict(docs, zstd_language.learn(docs))
     return said.select("doc_id", zstd_language.held_out(F.col("doc_id")).alias("held_out"), "lang_pred", "score", "rejected")
+
+
+@query
+def op8_cover_tree(spark, sf_dir):
+    """The 5 rows of highest integer inner product for every 50th vector."""
+    return cover_tree.top_k(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 50 == 0)
+
+
+ORACLES["op8_cover_tree"] = """
+WITH v AS (
+  SELECT vec_id, list_transform(embedding, lambda x: floor(256 * x::DOUBLE)) AS e FROM embeddings
+  WHERE embedding IS NOT NULL AND len(embedding) > 0 AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0),
+s AS (
+  SELECT q.vec_id AS query_id, d.vec_id, list_inner_product(q.e, d.e)::BIGINT AS score
+  FROM v q JOIN v d ON q.vec_id <> d.vec_id AND len(q.e) = len(d.e) WHERE q.vec_id % 50 = 0)
+SELECT query_id, rank::INT AS rank, vec_id, score
+FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS rank FROM s) WHERE rank <= 5
+"""
+
+
+@query
+def op3_nn_descent(spark, sf_dir):
+    """Links and components of vectors of a label by cosine >= 0.93."""
+    return nn_descent.near_duplicates(table(spark, sf_dir, "embeddings"))

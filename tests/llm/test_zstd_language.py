@@ -19,7 +19,7 @@ def test_held_out_accuracy_and_fold(spark):
 
 
 def test_edges(spark):
-    rows = [(None, "the house", "en"), (1, None, "en"), (2, "", "en"), (3, "12 !? 3", "en"), (4, "the cat and the dog", "en"), (8, "der Hund und die Katze", "de")]
+    rows = [(None, "the cat and the dog", "en"), (1, None, "en"), (2, "", "en"), (3, "12 !? 3", "en"), (4, "the cat and the dog", "en"), (8, "der Hund und die Katze", "de")]
     rows += [(8, "der Hund und die Katze", "de"), (10, "la casa y el perro", "es"), (6, "the " * 200_000, None)]
     docs = spark.createDataFrame([(*r, "clash") for r in rows], "doc_id long, text string, lang string, score string")
     model = zl.learn(docs)
