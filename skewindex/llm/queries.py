@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from skewindex.llm import cover_tree, entropy_mix, jaccard_join, nn_descent, suffix_dedup, tag_paths, token_codec, toxicity, zstd_language
+from skewindex.llm import cover_tree, entropy_mix, jaccard_join, nn_descent, suffix_dedup, tag_paths, token_codec, tool_calls, toxicity, zstd_language
 from skewindex.llm.common import table
 
 QUERIES: dict = {}
@@ -108,3 +108,14 @@ FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, ve
 def op3_nn_descent(spark, sf_dir):
     """Links and components of vectors of a label by cosine >= 0.93."""
     return nn_descent.near_duplicates(table(spark, sf_dir, "embeddings"))
+
+
+@query
+def op1_tool_calls(spark, sf_dir):
+    """Calls and results of every conversation, linked, ordered, validated and serialised."""
+    calls, results = tool_calls.read_messages(table(spark, sf_dir, "conversations"))
+    linked = tool_calls.link(calls, results, tool_calls.reply_schemas(spark))
+    return linked.select("conv_id", "turn", "call_id", "result_turn", "status", "wave", "missing", "valid", "canonical")
+
+
+ORACLES["op1_tool_calls"] = tool_calls.ORACLE
