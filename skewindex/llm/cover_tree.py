@@ -29,7 +29,7 @@ from skewindex.llm.vectors import matrix, usable
 
 DATA_BLOCK, QUERY_BLOCK = 4096, 1024
 LEAF = 24  # points from which a node is split
-PAIRS = 200_000  # node pairs whose leaves are scored at a time
+PAIRS = 50_000  # node pairs whose bounds are computed at a time
 
 
 class CoverTree:
@@ -135,10 +135,10 @@ def dual_tree_topk(queries: np.ndarray, query_ids: np.ndarray, data: np.ndarray,
     q_leaf, d_leaf = qt.first == qt.last, dt.first == dt.last
     while len(pairs):
         a, b = pairs[:, 0], pairs[:, 1]
-        bound = (
-            np.einsum("ij,ij->i", queries[qt.centre[a]], data[dt.centre[b]])
-            + qt.radius[a] * dt.norm[b] + dt.radius[b] * qt.norm[a] + qt.radius[a] * dt.radius[b]
-        )
+        bound = qt.radius[a] * dt.norm[b] + dt.radius[b] * qt.norm[a] + qt.radius[a] * dt.radius[b]
+        for i in range(0, len(pairs), PAIRS):  # gathers two vectors a pair
+            j = slice(i, i + PAIRS)
+            bound[j] += np.einsum("ij,ij->i", queries[qt.centre[a[j]]], data[dt.centre[b[j]]])
         worst = _beneath(qt, best.score[:, -1])
         slack = 1e-9 * (1 + qt.norm[a] * dt.norm[b])
         keep = bound + slack >= worst[a]
