@@ -119,3 +119,44 @@ def op1_tool_calls(spark, sf_dir):
 
 
 ORACLES["op1_tool_calls"] = tool_calls.ORACLE
+
+
+ORACLES["op2_jaccard_join"] = r"""
+WITH RECURSIVE w AS (
+  SELECT doc_id, text, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents),
+sh AS (
+  SELECT DISTINCT doc_id, unnest(CASE WHEN len(w) = 0 THEN [] WHEN len(w) < 3 THEN [array_to_string(w, ' ')]
+    ELSE list_transform(range(1, len(w) - 1), lambda i: array_to_string(w[i:i + 2], ' ')) END) AS g FROM w),
+n AS (SELECT w.doc_id, count(g) AS n, any_value(w.text) AS text FROM w LEFT JOIN sh USING (doc_id) GROUP BY w.doc_id),
+pairs AS (SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS c FROM sh a JOIN sh b ON a.g = b.g AND a.doc_id <> b.doc_id GROUP BY ALL),
+links AS (SELECT a, b FROM pairs JOIN n x ON x.doc_id = a JOIN n y ON y.doc_id = b WHERE 100 * c >= 90 * (x.n + y.n - c)),
+reach AS (SELECT doc_id AS x, doc_id AS y FROM documents UNION SELECT x, b FROM reach JOIN links ON y = a)
+SELECT doc_id, n AS n_shingles, component_id, CASE WHEN n = 0 THEN doc_id ELSE min(doc_id) OVER (PARTITION BY text) END AS copy_of
+FROM n JOIN (SELECT x AS doc_id, min(y) AS component_id FROM reach GROUP BY x) USING (doc_id)
+"""
+
+ORACLES["op3_nn_descent"] = """
+WITH RECURSIVE v AS (
+  SELECT vec_id, label, embedding::DOUBLE[] AS e FROM embeddings
+  WHERE label IS NOT NULL AND len(embedding) > 0 AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0 AND len(list_filter(embedding, lambda x: x <> 0)) > 0),
+links AS (
+  SELECT a.vec_id AS a, b.vec_id AS b FROM v a JOIN v b ON a.label = b.label AND a.vec_id <> b.vec_id AND len(a.e) = len(b.e)
+  WHERE list_cosine_similarity(a.e, b.e) >= 0.93),
+reach AS (SELECT vec_id AS x, vec_id AS y FROM embeddings UNION SELECT x, b FROM reach JOIN links ON y = a)
+SELECT vec_id, (SELECT count(*) FROM links WHERE a = vec_id) AS n_links, component_id, vec_id = component_id AS kept
+FROM (SELECT x AS vec_id, min(y) AS component_id FROM reach GROUP BY x)
+"""
+
+ORACLES["op6_suffix_dedup"] = r"""
+WITH r AS (
+  SELECT *, min(doc_id) OVER (PARTITION BY text) AS rep
+  FROM (SELECT doc_id, text, regexp_extract_all(text, '[^\x20\x09-\x0D]+') AS w FROM documents WHERE text IS NOT NULL) WHERE len(w) >= 50),
+f AS (
+  SELECT doc_id, i - 1 AS pos, md5(array_to_string(w[i:i + 49], ' ')) AS h
+  FROM (SELECT doc_id, w, unnest(range(1, len(w) - 48)) AS i FROM r WHERE doc_id = rep)),
+g AS (SELECT doc_id, pos, first_value(doc_id) OVER k AS fd, row_number() OVER k AS rn FROM f WINDOW k AS (PARTITION BY h ORDER BY doc_id, pos)),
+q AS (SELECT doc_id, pos, fd, coalesce(pos - lag(pos) OVER (PARTITION BY doc_id ORDER BY pos) > 50, true) AS new FROM g WHERE rn > 1),
+s AS (SELECT *, sum(new::INT) OVER (PARTITION BY doc_id ORDER BY pos) AS part FROM q)
+SELECT doc_id, min(pos)::INT AS start_word, (max(pos) + 50)::INT AS stop_word, arg_min(fd, pos) AS first_doc_id FROM s GROUP BY doc_id, part
+UNION ALL SELECT doc_id, 0::INT, len(w)::INT, rep FROM r WHERE doc_id <> rep
+"""
