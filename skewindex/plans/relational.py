@@ -77,7 +77,7 @@ def _(spark, d):
     as epochs begin each month and none is older than a month."""
     orders = tables.load(spark, d, "orders").select("o_orderkey", "o_orderdate")
     epochs = orders.select(F.date_trunc("month", "o_orderdate").alias("epoch")).distinct()
-    return orders.withColumn("epoch", F.date_trunc("month", "o_orderdate")).join(epochs, "epoch", "left").select("o_orderkey", "epoch")
+    return orders.withColumn("epoch", F.date_trunc("month", "o_orderdate")).join(epochs, "epoch", "left").select("o_orderkey", F.col("epoch").cast("timestamp_ntz").alias("epoch"))
 
 
 @query("op_interval", "SELECT date_trunc('day', e.ts) AS day, count(*) AS n FROM events e JOIN (SELECT user_id, min(ts) AS first FROM events GROUP BY user_id) f ON e.user_id = f.user_id AND e.ts BETWEEN f.first AND f.first + INTERVAL 2 DAY GROUP BY 1")
@@ -85,7 +85,7 @@ def _(spark, d):
     events = tables.load(spark, d, "events")
     first = events.groupBy("user_id").agg(F.min("ts").alias("first"))
     near = events.join(first, "user_id").where("ts between first and first + interval 2 days")
-    return near.groupBy(F.date_trunc("day", "ts").alias("day")).agg(F.count("*").alias("n"))
+    return near.groupBy(F.date_trunc("day", "ts").cast("timestamp_ntz").alias("day")).agg(F.count("*").alias("n"))
 
 
 @query("op_range_join", "SELECT g.r, count(*) AS terms FROM freq, (SELECT unnest([10, 100, 1000]) AS r) g WHERE rnk <= g.r GROUP BY g.r", FREQ)
