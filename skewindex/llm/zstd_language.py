@@ -7,7 +7,7 @@ which the best total is below the second, from 0 to 1; a prediction whose score
 `MARGIN` is marked as rejected but still named.
 
 Training reads a bounded, documented sample: of each language the `SAMPLE` training rows of
-smallest id hash, a slice of each, `DICTIONARY` bytes together. Prediction reads whole texts.
+smallest text digest (copies once), a slice of each, `DICTIONARY` bytes together. Prediction reads whole texts.
 
 Defined results: a null or empty text or one without a letter is `und` with score 0, as is
 everything when no language was learned; with a single language its score is 1. Rows of null
@@ -17,6 +17,7 @@ doc_id are predicted but never learned from. Other columns are not read.
 from __future__ import annotations
 
 import re
+import zlib
 
 import pandas as pd
 import zstandard
@@ -44,21 +45,24 @@ def held_out(doc_id):
 def learn(docs: DataFrame, sample: int = SAMPLE, size: int = DICTIONARY) -> dict[str, bytes]:
     """Language -> dictionary content."""
     usable = docs.where(F.col("doc_id").isNotNull() & F.col("lang").isNotNull() & F.col("text").isNotNull() & ~held_out(F.col("doc_id")))
-    first = Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")
-    ids = usable.select("doc_id", "lang").withColumn("i", F.row_number().over(first)).where(f"i <= {int(sample)}")
-    rows = usable.select("doc_id", "lang", "text").join(F.broadcast(ids.select("doc_id", "lang")), ["doc_id", "lang"]).collect()
+    # Copies of a text count once, so that a much-copied text does not fill the dictionary.
+    texts = usable.groupBy("lang", F.md5("text").alias("h")).agg(F.min("doc_id").alias("doc_id"))
+    ids = texts.withColumn("i", F.row_number().over(Window.partitionBy("lang").orderBy("h"))).where(f"i <= {int(sample)}")
+    rows = usable.select("doc_id", "lang", "text").join(F.broadcast(ids.select("doc_id", "lang")), ["doc_id", "lang"]).distinct().collect()
     parts: dict[str, list[str]] = {}
     for r in sorted(rows, key=lambda r: (r.lang, r.doc_id, r.text)):
         parts.setdefault(r.lang, []).append(folded(r.text))
     out = {}
     for lang, texts in sorted(parts.items()):
-        texts = [t for t in texts if t]
-        each = max(1, size // max(1, len(texts)))
-        content = " ".join(t.encode()[: each].decode(errors="ignore") for t in texts)
-        for t in texts:  # short texts leave room for more of the longer ones
-            if len(content) >= size:
+        data = [t.encode() for t in texts if t]
+        each = max(1, size // max(1, len(data)))
+        # Slices from anywhere in the texts: near copies share their beginnings.
+        starts = [zlib.crc32(t) % max(1, len(t) - each) for t in data]
+        content = b" ".join(t[i : i + each] for t, i in zip(data, starts, strict=True)).decode(errors="ignore")
+        for t in data:  # short texts leave room for more of the longer ones
+            if len(content.encode()) >= size:
                 break
-            content += " " + t[each : each + size - len(content)]
+            content += " " + t[each : each + size - len(content)].decode(errors="ignore")
         if content.strip():
             out[lang] = content.encode()[-size:]
     return out
