@@ -176,7 +176,8 @@ def repeated_spans(docs: DataFrame, width: int = 50, gram: int = GRAM, hot: int
         .select("doc_id", F.explode(F.arrays_zip("grams", "at")).alias("s"))
         .select("doc_id", F.col("s.grams").alias("gram"), "s.at")
     )
-    counts = suffixes.groupBy("gram").agg(F.count("*").alias("c")).where("c > 1")
+    # As a table of its own, so that the join below can split the partitions of frequent grams.
+    counts = save(suffixes.groupBy("gram").agg(F.count("*").alias("c")).where("c > 1"))
     retained = (
         suffixes.join(counts, "gram")
         .groupBy("doc_id")
