@@ -49,6 +49,14 @@ def block_of(doc_id: Column, blocks: int) -> Column:
     return F.pmod(F.xxhash64(doc_id), F.lit(blocks)).cast("int")
 
 
+def with_representatives(ids: DataFrame) -> DataFrame:
+    """Adds `rep`, the smallest doc_id of the rows with the same fp. Only repeated digests are joined,
+    from a table of their own, so that a digest of very many rows can be split."""
+    many = ids.groupBy("fp").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies_")).where("copies_ > 1")
+    joined = ids.join(save(many.select("fp", "rep")), "fp", "left")
+    return joined.withColumn("rep", F.coalesce("rep", "doc_id")).select(*ids.columns, "rep")
+
+
 class WordHashes(dict):
     """64-bit hash of a word, remembered for a bounded number of words."""
 

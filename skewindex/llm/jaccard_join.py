@@ -46,6 +46,7 @@ from skewindex.llm.common import (
     save,
     squeeze,
     unsqueeze,
+    with_representatives,
 )
 
 BITS = 48  # of a shingle's hash that identify it while counting; sets are compared by all 64
@@ -258,9 +259,7 @@ def jaccard_groups(docs: DataFrame, k: int = 5, num: int = 8, den: int = 10) ->
     narrow = save(base.select("doc_id", "fp", F.coalesce(F.octet_length("text"), F.lit(0)).cast("long").alias("bytes")))
     total = narrow.agg(F.sum("bytes")).first()[0] or 0
     ids = narrow.groupBy("doc_id").agg(F.min("fp").alias("fp"))
-    copies = save(
-        ids.join(ids.groupBy("fp").agg(F.min("doc_id").alias("rep")), "fp").select("doc_id", "fp", "rep")
-    )
+    copies = save(with_representatives(ids))
     size = block_bytes(total)
     blocks, shards = total // size + 1, total // 6_000_000 + 1
     chosen = copies.where("doc_id = rep").select("doc_id", F.lit(None).cast("string").alias("text"), "fp", F.lit(True).alias("chosen"))

@@ -30,7 +30,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from skewindex.llm.common import WordHashes, mixed, partitions, save
+from skewindex.llm.common import WordHashes, mixed, partitions, save, with_representatives
 
 GRAM = 8
 HOT = 200_000  # occurrences from which a gram's windows are pre-aggregated
@@ -165,7 +165,7 @@ def repeated_spans(docs: DataFrame, width: int = 50, gram: int = GRAM, hot: int
         present.mapInPandas(_seeds(width, gram), "doc_id long, fp string, n int, grams array<long>, at array<int>")
     )
     ids = seeds.groupBy("doc_id").agg(F.min(F.struct("fp", "n")).alias("x")).select("doc_id", "x.*")
-    ids = ids.join(ids.groupBy("fp").agg(F.min("doc_id").alias("rep")), "fp")
+    ids = with_representatives(ids)
     copies = ids.where("doc_id <> rep").select(
         "doc_id", "fp", F.expr(f"cast(array(struct(0 as start, n as stop, rep as first_doc_id)) as {SPANS})").alias("spans")
     )

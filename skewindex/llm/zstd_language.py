@@ -47,7 +47,12 @@ def learn(docs: DataFrame, sample: int = SAMPLE, size: int = DICTIONARY) -> dict
     usable = docs.where(F.col("doc_id").isNotNull() & F.col("lang").isNotNull() & F.col("text").isNotNull() & ~held_out(F.col("doc_id")))
     # Copies of a text count once, so that a much-copied text does not fill the dictionary.
     texts = usable.groupBy("lang", F.md5("text").alias("h")).agg(F.min("doc_id").alias("doc_id"))
-    ids = texts.withColumn("i", F.row_number().over(Window.partitionBy("lang").orderBy("h"))).where(f"i <= {int(sample)}")
+    # Digests below a bound that leaves each language about four samples, whatever its rows.
+    bound = F.lit(4.0 * sample * 2**32) / F.col("n")
+    few = texts.join(F.broadcast(texts.groupBy("lang").agg(F.count("*").alias("n"))), "lang").where(
+        F.conv(F.substring("h", 1, 8), 16, 10).cast("double") < bound
+    )
+    ids = few.withColumn("i", F.row_number().over(Window.partitionBy("lang").orderBy("h"))).where(f"i <= {int(sample)}")
     rows = usable.select("doc_id", "lang", "text").join(F.broadcast(ids.select("doc_id", "lang")), ["doc_id", "lang"]).distinct().collect()
     parts: dict[str, list[str]] = {}
     for r in sorted(rows, key=lambda r: (r.lang, r.doc_id, r.text)):
