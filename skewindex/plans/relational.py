@@ -7,14 +7,16 @@ import uuid
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
-from skewindex.functions.text import incidence_from_text
+from skewindex.functions import bits
+from skewindex.functions.text import incidence_from_text, tokenize
+from skewindex.operators import advisor, search, statistics
 from skewindex.operators import index as ix
-from skewindex.operators import search
+from skewindex.params import MAGNETIC
 from skewindex.plans.collection import Collection
 from skewindex.plans.registry import FREQ, hits_sql, query
 from skewindex.session import shared_dir
 from skewindex.sources import tables
-from skewindex.streaming import insertion
+from skewindex.streaming import insertion, state
 
 
 def _events(spark, d):
@@ -140,3 +142,96 @@ def _(spark, d):
 @query("op_quantiles", "SELECT quantile_disc(df, 0.5) AS median, max(df) AS largest, count(*) AS terms FROM freq", FREQ)
 def _(spark, d):
     return Collection(spark, d).freq().agg(F.percentile_approx("df", 0.5, 1_000_000).alias("median"), F.max("df").alias("largest"), F.count("*").alias("terms"))
+
+
+@query("chain_tail_stream", "SELECT term, ((count(*) - 1) // 6)::INT AS last_rec, ((count(*) - 1) % 6 + 1)::INT AS fill, count(*) AS total FROM (SELECT event_type AS term FROM events) GROUP BY term")
+def _(spark, d):
+    """Tails kept in stream state; the last state of each term."""
+    postings = _events(spark, d).select(F.col("event_type").alias("term"), F.col("event_id").alias("doc_id"))
+    out = insertion.run_to_memory(state.tail_states(postings), _name(), "update")
+    return out.groupBy("term").agg(F.max(F.struct("total", "last_rec", "fill")).alias("x")).select("term", "x.last_rec", "x.fill", "x.total")
+
+
+@query("drift_daily", "SELECT day, count(DISTINCT event_type) AS types, arg_max(event_type, (n, event_type)) AS top FROM (SELECT date_trunc('day', ts) AS day, event_type, count(*) AS n FROM events GROUP BY ALL) GROUP BY day")
+def _(spark, d):
+    per_day = tables.load(spark, d, "events").groupBy(F.date_trunc("day", "ts").cast("timestamp_ntz").alias("day"), "event_type").agg(F.count("*").alias("n"))
+    return per_day.groupBy("day").agg(F.count_distinct("event_type").alias("types"), F.max_by("event_type", F.struct("n", "event_type")).alias("top"))
+
+
+for _policy, _where in (("static", "32 * df > n_docs"), ("insert", "2.0 * df * 30 * 8192 > 3 * n_docs"), ("space", "32 * 7 * ceil(df / 6.0) > n_docs")):
+
+    @query(f"advisor_{_policy}", f"SELECT count(*) AS r FROM freq, (SELECT count(*) AS n_docs FROM documents) WHERE {_where}", FREQ)
+    def _(spark, d, policy=_policy):
+        c = Collection(spark, d)
+        return advisor.policy_cutoff(c.spec(), c.n(), MAGNETIC, policy)
+
+
+@query("advisor_steps")
+def _(spark, d):
+    c = Collection(spark, d)
+    return advisor.advise(c.docs().where("doc_id % 2 = 0"), c.n(), MAGNETIC)
+
+
+_ASKED = FREQ + r", asked AS (SELECT DISTINCT item_id, unnest(regexp_extract_all(lower(text), '\p{L}+')) AS term FROM benchmark)"
+
+
+@query("query_model_measured", "SELECT round(avg((coalesce(rnk, 1e18) <= 500)::INT), 6) AS q, count(*) AS terms FROM asked LEFT JOIN freq USING (term)", _ASKED)
+def _(spark, d):
+    c = Collection(spark, d)
+    log = incidence_from_text(tables.as_documents(spark, d, "benchmark"))
+    return advisor.measured_query_mix(log, c.freq(), 500).select(F.round("q", 6).alias("q"), "terms")
+
+
+@query("query_list_pages", "SELECT round(avg(ceil(df * 4 / 1024.0)), 6)::DOUBLE AS pages FROM asked JOIN freq USING (term)", _ASKED)
+def _(spark, d):
+    log = incidence_from_text(tables.as_documents(spark, d, "benchmark"))
+    return advisor.weighted_list_pages(log, Collection(spark, d).freq(), MAGNETIC).select(F.round("pages", 6).alias("pages"))
+
+
+@query("tok_turns", r"SELECT DISTINCT conv_id * 1000 + turn AS doc_id, unnest(regexp_extract_all(lower(text), '\p{L}+')) AS term FROM conversations")
+def _(spark, d):
+    return incidence_from_text(tables.as_documents(spark, d, "turn"))
+
+
+@query("op_full_outer", "SELECT bin, a.n AS whole, b.n AS part FROM (SELECT floor(log2(df) + 1e-9)::BIGINT AS bin, count(*) AS n FROM freq GROUP BY 1) a FULL JOIN (SELECT floor(log2(df) + 1e-9)::BIGINT AS bin, count(*) AS n FROM (SELECT term, count(DISTINCT doc_id) AS df FROM occ WHERE doc_id % 10 = 0 GROUP BY term) GROUP BY 1) b USING (bin)", FREQ)
+def _(spark, d):
+    """Curves of the whole and of a 10 % sample side by side."""
+    c = Collection(spark, d)
+    bins = lambda df, n: df.groupBy(F.floor(F.log2("df") + 1e-9).alias("bin")).agg(F.count("*").alias(n))
+    part = statistics.term_counts(c.docs().where("doc_id % 10 = 0"))
+    return bins(c.freq(), "whole").join(bins(part, "part"), "bin", "full_outer")
+
+
+@query("op_grouping_sets", "SELECT lang, quality, count(*) AS n FROM documents JOIN labels USING (doc_id) GROUP BY GROUPING SETS ((lang), (quality), ())")
+def _(spark, d):
+    docs, labels = tables.load(spark, d, "documents"), tables.load(spark, d, "labels")
+    return docs.join(labels, "doc_id").groupingSets([["lang"], ["quality"], []], "lang", "quality").agg(F.count("*").alias("n"))
+
+
+@query("op_approx_vocabulary", "SELECT true AS close")
+def _(spark, d):
+    """Vocabulary by sketches of two halves, merged, within 5 % of the exact count."""
+    c = Collection(spark, d)
+    inc = c.inc().withColumn("half", F.col("doc_id") % 2)
+    sketch = inc.groupBy("half").agg(F.hll_sketch_agg("term").alias("s")).agg(F.hll_sketch_estimate(F.hll_union_agg("s")).alias("v"))
+    return sketch.crossJoin(c.freq().agg(F.count("*").alias("exact"))).select((F.abs(F.col("v") / F.col("exact") - 1) < 0.05).alias("close"))
+
+
+@query("op_map_counts", r"SELECT doc_id, max(n) AS top FROM (SELECT doc_id, term, count(*) AS n FROM occ GROUP BY ALL) GROUP BY doc_id", FREQ)
+def _(spark, d):
+    """Most repeats of a word per document, from a map of its counts."""
+    per = tokenize(Collection(spark, d).docs()).groupBy("doc_id", "term").agg(F.count("*").alias("n"))
+    maps = per.groupBy("doc_id").agg(F.map_from_entries(F.collect_list(F.struct("term", "n"))).alias("m"))
+    return maps.select("doc_id", F.array_max(F.map_values("m")).alias("top"))
+
+
+@query("op_prefix_range", "SELECT term, df FROM freq WHERE term LIKE 'th%' AND df BETWEEN 5 AND 50", FREQ)
+def _(spark, d):
+    return Collection(spark, d).index("static").lexicon.where("term like 'th%' and df between 5 and 50").select("term", "df")
+
+
+@query("op_sql_surface", "SELECT term, ceil(df * 4 / 1024.0)::BIGINT AS pages, ceil(df / 6.0)::BIGINT AS records FROM freq WHERE rnk <= 200", FREQ)
+def _(spark, d):
+    """The cost functions from SQL, over the frequency table as a relation."""
+    bits.register_sql_functions(spark)
+    return spark.sql("SELECT term, list_pages(df, 4, 1024) AS pages, chain_records(df, 6) AS records FROM {freq} WHERE rnk <= 200", freq=Collection(spark, d).freq())
