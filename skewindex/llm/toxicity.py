@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-MAX_TRAIN = 6000
+MAX_TRAIN = 4000
 FOLDS = 5
 SPACE = 1 << 22  # feature buckets while training
 FEATURES = 500  # kept by each model
@@ -88,12 +88,12 @@ def sigmoid(x):
 def _select(rows: list[np.ndarray], y: np.ndarray) -> np.ndarray:
     """Buckets whose presence tells most about y (log-likelihood ratio of the 2 x 2 table)."""
     flat = np.concatenate(rows) if rows else np.zeros(0, np.int32)
-    sign = np.repeat(y, [len(r) for r in rows])
-    pos = np.bincount(flat[sign == 1], minlength=SPACE).astype(np.float64)
-    neg = np.bincount(flat[sign == 0], minlength=SPACE).astype(np.float64)
+    sign = np.repeat(y == 1, [len(r) for r in rows])
+    pos = np.bincount(flat[sign], minlength=SPACE)
+    neg = np.bincount(flat[~sign], minlength=SPACE)
     p, n = (y == 1).sum(), (y == 0).sum()
     live = np.flatnonzero(pos + neg >= 3)
-    a, b = pos[live], neg[live]
+    a, b = pos[live].astype(float), neg[live].astype(float)
     table = [(a, p), (b, n), (p - a, p), (n - b, n)]
     expected = [(a + b) * p / (p + n), (a + b) * n / (p + n), (p + n - a - b) * p / (p + n), (p + n - a - b) * n / (p + n)]
     score = sum(o * np.log(np.maximum(o, 1e-12) / np.maximum(e, 1e-12)) for (o, _), e in zip(table, expected, strict=True))
