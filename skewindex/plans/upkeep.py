@@ -43,9 +43,9 @@ for _kind in ("static", "dynamic"):
         return bit_rows.union(i.lexicon.where("not is_frequent").join(listed, "term_id").select("term", F.col("n").alias("df"), "is_frequent"))
 
 
-@query("reorganize_search", "SELECT doc_id FROM hits GROUP BY doc_id HAVING count(*) = 3", hits_sql("2,450,900"))
+@query("reorganize_search", "SELECT DISTINCT doc_id FROM hits", hits_sql("2,450,900"))
 def _(spark, d):
-    return search.search(_reorganized(spark, d, "dynamic"), Collection(spark, d).terms(2, 450, 900))
+    return search.search(_reorganized(spark, d, "dynamic"), Collection(spark, d).terms(2, 450, 900), "any")
 
 
 def _stored(spark, d, kind):
