@@ -10,11 +10,13 @@
    of vectors against all rows finds all their links.
 4. Edges that could reach the threshold are verified in double precision.
 5. A list that is full of links is saturated: its vector may have more links than the list
-   holds. Lists are enlarged to the component they lie in, in blocks of bounded size, so that
-   the links of every vector inside its component are counted exactly, with no row per link.
+   holds, and nearer ones hide those to other groups. Saturated vectors are compared with their
+   whole label, in packed blocks of bounded size, which joins the groups that they link.
+6. Lists are enlarged to the component they lie in, in blocks too, so that the links of every
+   vector inside its component are counted exactly, with no row per link.
 
-Recall: a link is missed only if it joins two components and no list of either end shows it. The
-audit's figure is returned by `descend`; the tests hold it against brute force.
+Recall: a link is missed only if it joins two components, neither end is saturated and no list of
+either end shows it. The audit's figure is returned by `descend`; the tests hold it against brute force.
 
 Defined results: vectors that are null, empty, zero or hold null or non-finite components, and
 those of null label, link with nothing and keep their own component. Vectors of different
@@ -38,7 +40,7 @@ GROUP = 64  # vectors of a first comparison
 PROJECTIONS = 4
 ROUNDS = 4
 AUDIT = 64  # audited vectors
-BLOCK = 1024  # vectors of a block when lists are enlarged
+BLOCK = 1024  # vectors of a block when lists are enlarged or compared with a label
 QUANTUM = 0.02  # more than the error of a cosine between quantised vectors
 
 
@@ -222,6 +224,60 @@ def _block_pairs(cosine: float):
     return compare
 
 
+def _packed(pdf: pd.DataFrame) -> pd.DataFrame:
+    """The vectors of a block as one row."""
+    first = pdf[["label", "dim", "block"]].head(1)
+    return first.assign(ids=pdf.id.to_numpy(np.int64).tobytes(), units=b"".join(pdf.unit), copies=pdf.copies.to_numpy(np.int64).tobytes())
+
+
+def _roots(near: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """For each row and column of a matrix of links the smallest row that it reaches over links."""
+    rows, none = np.arange(len(near)), len(near)
+    while True:
+        columns = np.where(near, rows[:, None], none).min(axis=0)
+        new = np.minimum(rows, np.where(near, columns[None, :], none).min(axis=1))
+        if (new == rows).all():
+            return rows, columns
+        rows = new
+
+
+def _block_links(cosine: float):
+    def compare(key, left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
+        columns = ["id", "n", "root"]
+        if not len(left) or not len(right):
+            return pd.DataFrame([], columns=columns)
+        a, b = (np.frombuffer(side.ids.iloc[0], np.int64) for side in (left, right))
+        u, v = (np.frombuffer(side.units.iloc[0]).reshape(len(ids), -1) for side, ids in ((left, a), (right, b)))
+        near = (u @ v.T >= cosine) & (a[:, None] != b[None, :])
+        n = near @ np.frombuffer(right.copies.iloc[0], np.int64)
+        i, j = np.flatnonzero(near.any(axis=1)), np.flatnonzero(near.any(axis=0))
+        if not len(i):
+            return pd.DataFrame([], columns=columns)
+        rows, cols = _roots(near[np.ix_(i, j)])
+        return pd.DataFrame({"id": np.concatenate([a[i], b[j]]), "n": np.concatenate([n[i], np.zeros(len(j), np.int64)]), "root": a[i][np.concatenate([rows, cols])]})
+
+    return compare
+
+
+def _against_label(chosen: DataFrame, vectors: DataFrame, cosine: float) -> DataFrame:
+    """Chosen vectors against all of their label, in pairs of blocks. Rows (id, n, root): the sum
+    of n over an id that was chosen is its number of links, and id and root are one component."""
+    key = ["label", "dim"]
+
+    def blocks(df: DataFrame, name: str) -> tuple[DataFrame, DataFrame]:
+        counts = save(df.groupBy(*key).agg((F.floor(F.count("*") / BLOCK) + 1).alias(f"{name}s")))
+        dealt = df.join(counts, key).withColumn("block", F.pmod(F.xxhash64("id"), F.col(f"{name}s")))
+        packed = dealt.groupBy(*key, "block").applyInPandas(_packed, "label long, dim int, block long, ids binary, units binary, copies binary")
+        return save(packed).withColumnRenamed("block", name), counts
+
+    (left, xs), (right, ys) = blocks(chosen, "x"), blocks(vectors, "y")
+    every = lambda n: F.explode(F.sequence(F.lit(0).cast("long"), F.col(n) - 1))
+    left = left.join(ys, key).withColumn("y", every("ys")).drop("ys")
+    right = right.join(xs, key).withColumn("x", every("xs")).drop("xs")
+    key += ["x", "y"]
+    return save(left.groupBy(*key).cogroup(right.groupBy(*key)).applyInPandas(_block_links(cosine), "id long, n long, root long"))
+
+
 def near_duplicates(rows: DataFrame, cosine: float = 0.93) -> DataFrame:
     """vec_id, n_links (other vectors of its label at the cosine or above), component_id
     (smallest vec_id reachable over links) and kept (vec_id = component_id)."""
@@ -246,7 +302,9 @@ def near_duplicates(rows: DataFrame, cosine: float = 0.93) -> DataFrame:
         .join(side.select(F.col("id").alias("b"), F.col("unit").alias("y")), "b")
         .mapInPandas(exact, "a long, b long")
     )
-    groups = save(components(links))
+    saturated = lists.groupBy("u").agg(F.min("kth").alias("kth")).where(F.col("kth") >= cosine - QUANTUM).select(F.col("u").alias("id"))
+    hidden = _against_label(vectors.join(saturated, "id", "left_semi"), vectors, cosine)
+    groups = save(components(links.union(hidden.select("id", "root"))))
     # Lists enlarged to the component: blocks of a component against each other.
     members = vectors.join(groups.withColumnRenamed("node", "id"), "id")
     blocks = members.groupBy("component").agg((F.floor(F.count("*") / BLOCK) + 1).alias("blocks"))

@@ -68,3 +68,26 @@ def test_saturated_lists_and_edges(spark, monkeypatch):
     wrong = [r for r in got if (r.n_links, r.component_id) != truth[r.vec_id]]
     assert len(wrong) <= 2 and all(r.kept == (r.vec_id == r.component_id) for r in got)
     assert nd.near_duplicates(table.limit(0)).collect() == []
+
+
+def around(rng, centre, n, cosine):
+    """n unit vectors that have about the cosine with each other."""
+    noise = rng.normal(size=(n, len(centre)))
+    noise -= np.outer(noise @ centre, centre)
+    noise /= np.linalg.norm(noise, axis=1, keepdims=True)
+    return np.sqrt(cosine) * centre + np.sqrt(1 - cosine) * noise
+
+
+def test_links_between_saturated_groups(spark):
+    rng = np.random.default_rng(3)
+    centre, aside = np.linalg.qr(rng.normal(size=(64, 2)))[0].T
+    rows = []
+    for g in range(3):  # cosine about .99 within a group, about .945 between neighbours
+        angle = g * np.arccos(0.945 / 0.99)
+        for v in around(rng, np.cos(angle) * centre + np.sin(angle) * aside, 30, 0.99):
+            rows.append((len(rows), v.tolist(), 1))
+    rows += [(1000 + i, rng.normal(size=64).tolist(), 1) for i in range(300)]
+    truth = brute(rows)
+    assert all(truth[i][0] > 40 and truth[i][1] == 0 for i in range(90))
+    got = nd.near_duplicates(spark.createDataFrame([(*r, "x") for r in rows], SCHEMA)).collect()
+    assert {r.vec_id: (r.n_links, r.component_id) for r in got} == truth
