@@ -6,17 +6,21 @@
 3. Rounds of NN-descent: every vector is a hub that brings its neighbours, and those that have it as
    a neighbour, together; each of them proposes itself to the others where it beats their worst neighbour. The
    vectors travel as bytes (quantised), a hub's meeting is a small matrix product, and only
-   improvements are written. Rounds end when few lists change or when the audit of a fixed number
-   of vectors against all rows finds all their links.
+   improvements are written. Rounds end when few lists change.
 4. Edges that could reach the threshold are verified in double precision.
 5. A list that is full of links is saturated: its vector may have more links than the list
    holds, and nearer ones hide those to other groups. Saturated vectors are compared with their
    whole label, in packed blocks of bounded size, which joins the groups that they link.
 6. Lists are enlarged to the component they lie in, in blocks too, so that the links of every
    vector inside its component are counted exactly, with no row per link.
+7. The result is audited: blocks of vectors dealt by hash are compared with their whole label, more
+   and more of them until LINKED with a link have been seen or none is left. If the result lacks a
+   single one of their links, the vectors not yet seen are compared too.
 
-Recall: a link is missed only if it joins two components, neither end is saturated and no list of
-either end shows it. The audit's figure is returned by `descend`; the tests hold it against brute force.
+Recall: a link is missed only if it joins two components, neither end is saturated, no list of
+either end shows it, and the audit ended early with every link of more than LINKED vectors found.
+With fewer linked vectors the audit sees all vectors, and the result is exact; both that and a
+failed audit cost a comparison of all pairs of a label.
 
 Defined results: vectors that are null, empty, zero or hold null or non-finite components, and
 those of null label, link with nothing and keep their own component. Vectors of different
@@ -39,7 +43,7 @@ REVERSED = 12  # hubs that a vector is shown to in reverse (chosen by hash); ste
 GROUP = 64  # vectors of a first comparison
 PROJECTIONS = 4
 ROUNDS = 4
-AUDIT = 64  # audited vectors
+LINKED = 1024  # vectors with links that an audit must have seen to end before it has seen all
 BLOCK = 1024  # vectors of a block when lists are enlarged or compared with a label
 QUANTUM = 0.02  # more than the error of a cosine between quantised vectors
 
@@ -143,29 +147,8 @@ def _best_of(proposals: DataFrame) -> DataFrame:
     )
 
 
-def _audit(vectors: DataFrame, num: float):
-    """(vector, linked vector) for AUDIT vectors chosen by hash, by comparison with all rows."""
-    chosen = vectors.orderBy(F.xxhash64("id"), "id").limit(AUDIT).toPandas()
-    sample = [(r.label, r.dim, r.id, np.frombuffer(r.unit)) for r in chosen.itertuples()]
-
-    def compare(batches):
-        for pdf in batches:
-            out = []
-            for (label, dim), part in pdf.groupby(["label", "dim"]):
-                mine = [(i, u) for lab, d, i, u in sample if lab == label and d == dim]
-                if mine:
-                    v = np.vstack([np.frombuffer(x) for x in part.unit])
-                    a, b = np.nonzero(np.vstack([u for _, u in mine]) @ v.T >= num)
-                    out.append(pd.DataFrame({"a": np.array([i for i, _ in mine])[a], "b": part.id.to_numpy()[b]}))
-            if out:
-                yield pd.concat(out, ignore_index=True)
-
-    return save(vectors.select("label", "dim", "id", "unit").mapInPandas(compare, "a long, b long").where("a <> b"))
-
-
-def descend(vectors: DataFrame, cosine: float, rounds: int = ROUNDS) -> tuple[DataFrame, float]:
-    """Neighbour lists of packed vectors, and the share of the audited vectors with a link whose
-    lists show one of their links (1.0 if none has a link)."""
+def descend(vectors: DataFrame, rounds: int = ROUNDS) -> DataFrame:
+    """Neighbour lists of packed vectors."""
     largest = vectors.groupBy("label", "dim").count().agg(F.max("count")).first()[0] or 0
     bits = int(np.clip(np.ceil(np.log2(max(1, largest / GROUP))), 0, 40))
     groups = vectors.select("label", "dim", "id", "q").mapInPandas(_signs(bits), "label long, dim int, t int, code long, id long, q binary")
@@ -176,13 +159,6 @@ def descend(vectors: DataFrame, cosine: float, rounds: int = ROUNDS) -> tuple[Da
     )
     first = groups.drop("count").groupBy("label", "dim", "t", "code", "part").applyInPandas(_first, "u long, v long, s double")
     lists = save(_best_of(first))
-    truth = _audit(vectors, cosine)
-    wanted = truth.select("a").distinct().count()
-
-    def recall() -> float:
-        found = lists.join(truth, (F.col("u") == F.col("a")) & (F.col("v") == F.col("b"))).select("a").distinct().count()
-        return found / wanted if wanted else 1.0
-
     size = lists.count()
     for _ in range(rounds):
         ends = lists.groupBy("u").agg(F.min("kth").alias("kth"))
@@ -203,9 +179,9 @@ def descend(vectors: DataFrame, cosine: float, rounds: int = ROUNDS) -> tuple[Da
         better = members.mapInPandas(_meet, "u long, v long, s double")
         before, lists = lists, save(_best_of(lists.select("u", "v", "s").union(better)))
         changed = lists.join(before, ["u", "v"], "left_anti").count()
-        if changed < 0.02 * size or wanted and recall() == 1.0:
+        if changed < 0.02 * size:
             break
-    return lists, recall()
+    return lists
 
 
 def _block_pairs(cosine: float):
@@ -226,7 +202,7 @@ def _block_pairs(cosine: float):
 
 def _packed(pdf: pd.DataFrame) -> pd.DataFrame:
     """The vectors of a block as one row."""
-    first = pdf[["label", "dim", "block"]].head(1)
+    first = pdf[["label", "dim", "blocks", "block"]].head(1)
     return first.assign(ids=pdf.id.to_numpy(np.int64).tobytes(), units=b"".join(pdf.unit), copies=pdf.copies.to_numpy(np.int64).tobytes())
 
 
@@ -259,25 +235,42 @@ def _block_links(cosine: float):
     return compare
 
 
-def _against_label(chosen: DataFrame, vectors: DataFrame, cosine: float) -> DataFrame:
-    """Chosen vectors against all of their label, in pairs of blocks. Rows (id, n, root): the sum
-    of n over an id that was chosen is its number of links, and id and root are one component."""
-    key = ["label", "dim"]
+def _blocks(vectors: DataFrame) -> DataFrame:
+    """Packed blocks by hash of id, numbered from 0 in each label and dimension, and how many these have."""
+    counts = vectors.groupBy("label", "dim").agg((F.floor(F.count("*") / BLOCK) + 1).alias("blocks"))
+    dealt = vectors.join(counts, ["label", "dim"]).withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")))
+    packed = dealt.groupBy("label", "dim", "blocks", "block").applyInPandas(_packed, "label long, dim int, blocks long, block long, ids binary, units binary, copies binary")
+    return save(packed)
 
-    def blocks(df: DataFrame, name: str) -> tuple[DataFrame, DataFrame]:
-        counts = save(df.groupBy(*key).agg((F.floor(F.count("*") / BLOCK) + 1).alias(f"{name}s")))
-        dealt = df.join(counts, key).withColumn("block", F.pmod(F.xxhash64("id"), F.col(f"{name}s")))
-        packed = dealt.groupBy(*key, "block").applyInPandas(_packed, "label long, dim int, block long, ids binary, units binary, copies binary")
-        return save(packed).withColumnRenamed("block", name), counts
 
-    (left, xs), (right, ys) = blocks(chosen, "x"), blocks(vectors, "y")
-    every = lambda n: F.explode(F.sequence(F.lit(0).cast("long"), F.col(n) - 1))
-    left = left.join(ys, key).withColumn("y", every("ys")).drop("ys")
-    right = right.join(xs, key).withColumn("x", every("xs")).drop("xs")
+def _against_label(chosen: DataFrame, every: DataFrame, cosine: float) -> DataFrame:
+    """Chosen blocks against all blocks of their label. Rows (id, n, root): the sum of n over an
+    id of a chosen block is its number of links, and id and root are one component."""
+    key = ["label", "dim"]
+    left = chosen.withColumnRenamed("block", "x").drop("blocks").join(every.select(*key, F.col("block").alias("y")), key)
+    right = every.withColumnRenamed("block", "y").drop("blocks").join(chosen.select(*key, F.col("block").alias("x")), key)
     key += ["x", "y"]
+    left, right = (side.select(*(F.col(c).alias(c) for c in [*key, "ids", "units", "copies"])) for side in (left, right))
     return save(left.groupBy(*key).cogroup(right.groupBy(*key)).applyInPandas(_block_links(cosine), "id long, n long, root long"))
 
 
+def audit(counted: DataFrame, every: DataFrame, cosine: float) -> tuple[float, DataFrame | None]:
+    """The share of the audited vectors' links that the counts (id, n) hold (1.0 if they have
+    none), and rows as of _against_label for all vectors where the audit has come to see them all."""
+    last = every.agg(F.max("blocks")).first()[0] or 0
+    at, step, linked, links, found, seen = 0, 1, 0, 0, 0, None
+    while at < last:
+        rows = _against_label(every.where((F.col("block") >= at) & (F.col("block") < at + step)), every, cosine)
+        seen = rows if seen is None else seen.union(rows)
+        truth = rows.groupBy("id").agg(F.sum("n").alias("links")).where("links > 0")
+        sums = truth.join(counted, "id", "left").agg(F.count("*"), F.sum("links"), F.sum(F.least("links", F.coalesce("n", F.lit(0))))).first()
+        linked, links, found = linked + sums[0], links + (sums[1] or 0), found + (sums[2] or 0)
+        at, step = at + step, last if found < links else 3 * step
+        if linked >= LINKED and found == links:
+            break
+    return found / links if links else 1.0, seen if at >= last else None
+
+
 def near_duplicates(rows: DataFrame, cosine: float = 0.93) -> DataFrame:
     """vec_id, n_links (other vectors of its label at the cosine or above), component_id
     (smallest vec_id reachable over links) and kept (vec_id = component_id)."""
@@ -288,7 +281,7 @@ def near_duplicates(rows: DataFrame, cosine: float = 0.93) -> DataFrame:
     reps = classes.groupBy("label", "embedding").agg(F.min("vec_id").alias("vec_id"), F.count("*").alias("copies"))
     reps = save(reps)  # -0.0 and 0.0 group as one value
     vectors = save(reps.mapInPandas(_pack, "label long, dim int, id long, unit binary, q binary").join(reps.select(F.col("vec_id").alias("id"), "copies"), "id"))
-    lists, _ = descend(vectors, cosine)
+    lists = descend(vectors)
     close = lists.where(F.col("s") >= cosine - QUANTUM).select(F.least("u", "v").alias("a"), F.greatest("u", "v").alias("b")).distinct()
 
     def exact(batches):
@@ -303,7 +296,8 @@ def near_duplicates(rows: DataFrame, cosine: float = 0.93) -> DataFrame:
         .mapInPandas(exact, "a long, b long")
     )
     saturated = lists.groupBy("u").agg(F.min("kth").alias("kth")).where(F.col("kth") >= cosine - QUANTUM).select(F.col("u").alias("id"))
-    hidden = _against_label(vectors.join(saturated, "id", "left_semi"), vectors, cosine)
+    every_block = _blocks(vectors)
+    hidden = _against_label(_blocks(vectors.join(saturated, "id", "left_semi")), every_block, cosine)
     groups = save(components(links.union(hidden.select("id", "root"))))
     # Lists enlarged to the component: blocks of a component against each other.
     members = vectors.join(groups.withColumnRenamed("node", "id"), "id")
@@ -315,7 +309,11 @@ def near_duplicates(rows: DataFrame, cosine: float = 0.93) -> DataFrame:
     left = fresh(dealt.withColumn("y", F.explode(all_blocks)))
     right = fresh(dealt.withColumnRenamed("x", "y").withColumn("x", F.explode(all_blocks)))
     counted = left.groupBy(*key).cogroup(right.groupBy(*key)).applyInPandas(_block_pairs(cosine), "id long, n long")
-    counted = counted.groupBy("id").agg(F.sum("n").alias("n"))
+    counted = save(counted.groupBy("id").agg(F.sum("n").alias("n")))
+    recall, seen = audit(counted, every_block, cosine)
+    if recall < 1:
+        counted = seen.groupBy("id").agg(F.sum("n").alias("n"))
+        groups = save(components(seen.select(F.col("id").alias("a"), F.col("root").alias("b"))))
     per_rep = vectors.select("id", "copies").join(counted, "id", "left").join(groups.withColumnRenamed("node", "id"), "id", "left")
     per_class = per_rep.select(
         F.col("id").alias("rep"),

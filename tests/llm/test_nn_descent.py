@@ -91,3 +91,40 @@ def test_links_between_saturated_groups(spark):
     assert all(truth[i][0] > 40 and truth[i][1] == 0 for i in range(90))
     got = nd.near_duplicates(spark.createDataFrame([(*r, "x") for r in rows], SCHEMA)).collect()
     assert {r.vec_id: (r.n_links, r.component_id) for r in got} == truth
+
+
+def pairs(rng, n, cosine, noise):
+    """n pairs at the cosine, and unrelated vectors, of one label."""
+    rows = [(i, v.tolist(), 1) for i, v in enumerate(rng.normal(size=(noise, 64)))]
+    for i in range(n):
+        a = around(rng, np.linalg.qr(rng.normal(size=(64, 1)))[0][:, 0], 1, 0.5)[0]
+        b = around(rng, a, 1, cosine**2)[0]
+        rows += [(10**6 + 2 * i, a.tolist(), 1), (10**6 + 2 * i + 1, b.tolist(), 1)]
+    return rows
+
+
+def test_few_links_in_a_large_label(spark):
+    rows = pairs(np.random.default_rng(4), 40, 0.931, 12_000)
+    truth = brute(rows)
+    assert sum(n for n, _ in truth.values()) == 80
+    got = nd.near_duplicates(spark.createDataFrame([(*r, "x") for r in rows], SCHEMA)).collect()
+    assert {r.vec_id: (r.n_links, r.component_id) for r in got} == truth
+
+
+def test_an_audit_that_fails_leads_to_all_links(spark, monkeypatch):
+    rows = pairs(np.random.default_rng(5), 60, 0.94, 200)
+    truth = brute(rows)
+    monkeypatch.setattr(nd, "BLOCK", 40)
+    monkeypatch.setattr(nd, "LINKED", 3)
+    lists = spark.createDataFrame([], "u long, v long, s double, kth double")
+    monkeypatch.setattr(nd, "descend", lambda vectors: lists)  # finds nothing
+    got = nd.near_duplicates(spark.createDataFrame([(*r, "x") for r in rows], SCHEMA)).collect()
+    assert {r.vec_id: (r.n_links, r.component_id) for r in got} == truth
+
+
+def test_audit_counts_links(spark):
+    rows = around(np.random.default_rng(6), np.eye(16)[0], 20, 0.99)
+    vectors = spark.createDataFrame([(1, 16, i, v.tobytes(), 1) for i, v in enumerate(rows)], "label long, dim int, id long, unit binary, copies long")
+    counted = spark.createDataFrame([(i, 19 if i % 2 else 1) for i in range(20)], "id long, n long")
+    recall, seen = nd.audit(counted, nd._blocks(vectors), 0.93)
+    assert recall == 200 / 380 and seen.groupBy("id").sum("n").count() == 20
