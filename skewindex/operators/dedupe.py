@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from skewindex.functions.text import words
+from skewindex.session import save
 
 
 def dedupe_exact(docs: DataFrame) -> DataFrame:
@@ -15,10 +16,14 @@ def dedupe_exact(docs: DataFrame) -> DataFrame:
 
 def near_pairs(docs: DataFrame, k: int = 5, bands: int = 16, rows: int = 4, threshold: float = 0.8) -> DataFrame:
     """(a, b) of documents whose k-word shingles reach the Jaccard threshold, among those that
-    share a band of minimum hashes. Documents of equal shingles are compared by their first only."""
+    share a band of minimum hashes. Documents of equal shingles are paired with their first, which
+    alone is compared with others."""
     tokens = docs.select("doc_id", words(F.col("text")).alias("w")).where(F.size("w") >= k)
     sets = tokens.select("doc_id", F.array_distinct(F.expr(f"transform(sequence(1, size(w) - {k} + 1), i -> xxhash64(array_join(slice(w, i, {k}), ' ')))")).alias("s"))
-    sets = sets.groupBy(F.xxhash64(F.sort_array("s")).alias("_k")).agg(F.min_by("doc_id", "doc_id").alias("doc_id"), F.min_by("s", "doc_id").alias("s")).drop("_k")
+    every = save(sets.withColumn("_k", F.xxhash64(F.sort_array("s"))))
+    first = save(every.groupBy("_k").agg(F.min("doc_id").alias("a"), F.min_by("s", "doc_id").alias("s")))
+    equal = every.select("_k", F.col("doc_id").alias("b")).join(first.select("_k", "a"), "_k").where("a <> b").select("a", "b").distinct()
+    sets = first.select(F.col("a").alias("doc_id"), "s")
     mins = F.array(*(F.array_min(F.transform("s", lambda x, i=i: F.xxhash64(x, F.lit(i)))) for i in range(bands * rows)))
     keyed = sets.withColumn("m", mins).select("doc_id", "s", F.posexplode(F.array(*(F.xxhash64(*(F.col("m")[b * rows + j] for j in range(rows))) for b in range(bands)))).alias("band", "key"))
     first = keyed.groupBy("band", "key").agg(F.min("doc_id").alias("a"), F.count("*").alias("n")).where("n > 1")
@@ -26,7 +31,7 @@ def near_pairs(docs: DataFrame, k: int = 5, bands: int = 16, rows: int = 4, thre
     met = keyed.join(first, ["band", "key"]).where("doc_id <> a").select("a", F.col("doc_id").alias("b")).distinct()
     both = met.join(sets.select(F.col("doc_id").alias("a"), F.col("s").alias("x")), "a").join(sets.select(F.col("doc_id").alias("b"), F.col("s").alias("y")), "b")
     common = F.size(F.array_intersect("x", "y"))
-    return both.where(common >= F.lit(threshold) * (F.size("x") + F.size("y") - common)).select("a", "b")
+    return both.where(common >= F.lit(threshold) * (F.size("x") + F.size("y") - common)).select("a", "b").union(equal)
 
 
 def dedupe_near(docs: DataFrame, **kw) -> DataFrame:
