@@ -3,9 +3,10 @@
 A page is read into text nodes in page order, each with its root-to-leaf path of block elements.
 Per path, text length and punctuation are summed and divided by the path's nodes; the two
 ratios, given to each node of the path, are smoothed along the page, multiplied (links count
-against), and paths above a threshold are content. The element that holds the most of that text is the
-article; what stands in it, short headings too, is returned, but for parts that HTML or
-their names mark as menus, adverts, notices, forms or comments.
+against), and paths above a threshold are content. The outermost article (or else main) that holds most of
+that text, or else the smallest element that holds all of it, is returned with what stands in it, short
+headings too, but for parts that HTML or their names mark as menus, adverts, notices, forms or
+comments. An element with most of the page's text is marked only by a whole name.
 
 Text: character references decoded; within a block white space becomes one space; blocks are
 joined by one space in page order. Defined results: a null or empty page, or one without text,
@@ -48,32 +49,39 @@ ASIDE = set(
     "nav navbar navigation menu breadcrumb breadcrumbs sidebar widget toolbar pagination pager footer masthead topbar "
     "comment comments disqus reply replies respond share sharing social related recommended newsletter subscribe subscription signup login search".split()
 )
+# A name with one of these says how the page is, not what the element is.
+STATES = set("no not without with has is open closed enabled disabled".split())
 _PARTS = re.compile(r"[A-Za-z]+")
 SPREAD = 1.0  # of the smoothing along the page, in nodes
 SHARE = 0.2  # of the strongest node's score that makes content
-ARTICLE = 0.6  # of the content that an element must hold to be the article
+ARTICLE = 0.6  # of the content that an article or main element must hold to be preferred
 
 
 class _Open:
-    __slots__ = ("tag", "label", "silent", "number")
+    __slots__ = ("tag", "label", "silent", "number", "weak")
 
-    def __init__(self, tag: str, label: str, silent: bool, number: int):
-        self.tag, self.label, self.silent, self.number = tag, label, silent, number
+    def __init__(self, tag: str, label: str, silent: bool, number: int, weak: tuple[int, ...]):
+        self.tag, self.label, self.silent, self.number, self.weak = tag, label, silent, number, weak
 
 
 def _opened(tag: str, attributes: str, stack: list[_Open], number: int) -> _Open:
-    names = [n for k, v in _NAMES.findall(attributes) for n in _PARTS.findall(v.lower())] if attributes else []
+    whole = [w for _, v in _NAMES.findall(attributes) for w in v.lower().strip("\"'").split()] if attributes else []
+    names = [n for w in whole for n in _PARTS.findall(w)]
     silent = stack[-1].silent if stack else False
-    silent = silent or tag in SILENT or tag not in ("body", "html", "article", "main") and any(n in ASIDE for n in names)
+    named = tag not in ("body", "html", "article", "main")
+    silent = silent or tag in SILENT or named and any(w in ASIDE for w in whole)
+    weak = stack[-1].weak if stack else ()
+    if named and any(not parts.isdisjoint(ASIDE) and parts.isdisjoint(STATES) for parts in (set(_PARTS.findall(w)) for w in whole)):
+        weak = (*weak, number)
     silent = silent or tag == "header" and not any(x.tag in ("article", "main") for x in stack)
     silent = silent or bool(attributes) and tag != "body" and bool(_HIDDEN.search(attributes))
-    return _Open(tag, f"{tag}.{names[0]}" if names else tag, silent, number)
+    return _Open(tag, f"{tag}.{names[0]}" if names else tag, silent, number, weak)
 
 
 def text_nodes(page: str) -> list[tuple[tuple[int, ...], str, str, int]]:
     """(numbers of the open elements, path, text, characters in links) of every text that no
     marked part holds, a node per run between block tags."""
-    nodes, stack, piece = [], [], []
+    nodes, stack, piece, weak = [], [], [], []
     number = links = linked = 0
 
     def end_node():
@@ -81,6 +89,7 @@ def text_nodes(page: str) -> list[tuple[tuple[int, ...], str, str, int]]:
         text = " ".join(entities.unescape("".join(piece)).split())
         if text and not (stack and stack[-1].silent):
             nodes.append((tuple(x.number for x in stack), "/".join(x.label for x in stack), text, min(linked, len(text))))
+            weak.append(stack[-1].weak if stack else ())
         piece.clear()
         linked = 0
 
@@ -126,7 +135,12 @@ def text_nodes(page: str) -> list[tuple[tuple[int, ...], str, str, int]]:
             number += 1
             stack.append(_opened(tag, attributes, stack, number))
     end_node()
-    return nodes
+    inside: dict[int, int] = defaultdict(int)
+    for marks, node in zip(weak, nodes, strict=True):
+        for n in marks:
+            inside[n] += len(node[2])
+    total = sum(len(node[2]) for node in nodes)
+    return [node for marks, node in zip(weak, nodes, strict=True) if all(2 * inside[n] > total for n in marks)]
 
 
 def path_scores(nodes: list[tuple]) -> list[float]:
@@ -160,15 +174,19 @@ def main_text(page: str | None) -> str:
     top = max(best.values())
     content = {p for p, s in best.items() if s >= SHARE * top}
     held: dict[int, int] = defaultdict(int)
+    tags: dict[int, str] = {}
     for numbers, path, text, _ in nodes:
         if path in content:
-            leaf = path.rpartition("/")[2].partition(".")[0] in PARAGRAPHS
-            for n in numbers[: len(numbers) - leaf]:
+            kinds = [label.partition(".")[0] for label in path.split("/")] if numbers else []
+            leaf = bool(kinds) and kinds[-1] in PARAGRAPHS  # a paragraph is no container
+            for n, kind in list(zip(numbers, kinds, strict=True))[: len(numbers) - leaf]:
                 held[n] += len(text)
+                tags[n] = kind
     total = sum(len(t) for _, p, t, _ in nodes if p in content)
-    # The last opened container that holds most of the content: the deepest of them, as those
-    # that hold more than half are nested in each other. A paragraph is no container.
-    article = max((n for n, size in held.items() if size >= ARTICLE * total), default=None)
+    # Elements that hold more than half are nested in each other; the first opened is the outermost.
+    preferred = (min((n for n, size in held.items() if tags[n] == kind and size >= ARTICLE * total), default=None) for kind in ("article", "main"))
+    covering = max((n for n, size in held.items() if size == total), default=None)
+    article = next((n for n in preferred if n is not None), covering)
     return " ".join(t for numbers, _, t, _ in nodes if article is None or article in numbers)
 
 

@@ -46,3 +46,24 @@ def test_edges(spark):
     for want in [(1, ""), (2, ""), (3, ""), (4, "plain <text> only"), (5, "unclosed"), (None, "stray"), (6, "q"), (7, ("word, " * 200_000).strip()), (8, "")]:
         assert want in got
     assert tp.extract(pages.limit(0)).collect() == []
+
+
+LONG = "A sentence of the article, which goes on, and on; it has marks, too."
+
+
+@pytest.mark.parametrize("inner", ["<section>{}</section>", "<ul><li>{}</li></ul>", "<blockquote><p>{}</p></blockquote>", "<table><tr><td>{}</td></tr></table>"])
+def test_the_whole_article_around_a_large_part(inner):
+    large = " ".join([LONG] * 8)
+    page = f"<body><nav>Menu</nav><article><h1>Title</h1><p>{LONG}</p>{inner.format(large)}<p>{LONG}</p></article><footer>End</footer></body>"
+    assert tp.main_text(page) == f"Title {LONG} {large} {LONG}"
+
+
+def test_headline_beside_the_body():
+    page = f"<article><h1>T</h1><div class=body><p>{LONG}</p><p>{LONG}</p></div></article>"
+    assert tp.main_text(page) == f"T {LONG} {LONG}"
+
+
+@pytest.mark.parametrize("name", ["content no-sidebar", "post comment-open", "promo-layout"])
+def test_names_that_do_not_mark_a_page(name):
+    page = f"<body><div class='{name}'><h1>T</h1><p>{LONG}</p><p>{LONG}</p></div><div class='sidebar-box'><p>Aside, here.</p></div></body>"
+    assert tp.main_text(page) == f"T {LONG} {LONG}"
