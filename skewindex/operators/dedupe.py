@@ -22,7 +22,7 @@ def near_pairs(docs: DataFrame, k: int = 5, bands: int = 16, rows: int = 4, thre
     words has no pair."""
     tokens = docs.select("doc_id", words(F.col("text")).alias("w")).where(F.size("w") > 0)
     sets = tokens.select("doc_id", F.array_distinct(F.expr(f"transform(sequence(1, greatest(1, size(w) - {k} + 1)), i -> xxhash64(array_join(slice(w, i, {k}), ' ')))")).alias("s"))
-    every = save(sets.withColumn("_k", F.xxhash64(F.sort_array("s"))))
+    every = sets.withColumn("_k", F.xxhash64(F.sort_array("s")))  # read twice: less disk than a table of all sets
     first = save(every.groupBy("_k").agg(F.min("doc_id").alias("a"), F.min_by("s", "doc_id").alias("s")))
     equal = every.select("_k", F.col("doc_id").alias("b")).join(first.select("_k", "a"), "_k").where("a <> b").select("a", "b").distinct()
     sets = first.select(F.col("a").alias("doc_id"), "s")
