@@ -25,27 +25,53 @@ def test_equals_the_oracle(spark, data_dir):
     assert rows_of(QUERIES["op8_cover_tree"](spark, data_dir)) == oracle(ORACLES["op8_cover_tree"], data_dir)
 
 
-def test_prunes_and_stays_exact():
+def work_and_best(queries, query_ids, data, data_ids, k=5):
+    qt, dt = ct.CoverTree(queries), ct.CoverTree(data)
+    best, work = ct.dual_tree_topk(qt, queries[qt.order], query_ids[qt.order], dt, data[dt.order], data_ids[dt.order], k)
+    for own, score, found in zip(best.own, best.score, best.id, strict=True):
+        s = data @ queries[list(query_ids).index(own)]
+        want = sorted((-x, j) for x, j in zip(s, data_ids, strict=True) if j != own)[:k]
+        assert [(-x, j) for x, j in zip(score, found, strict=True)] == want
+    return work
+
+
+def test_prunes_clusters_and_stays_exact():
+    """Bounds and scores together are well below queries x rows."""
     rng = np.random.default_rng(2)
-    data = np.floor(rng.normal(size=(3000, 6)) * 200 + rng.integers(-20, 20, (3000, 1)) * 100)
-    ids = rng.permutation(3000)
-    best, scored = ct.dual_tree_topk(data[:60], ids[:60], data, ids, 5)
-    for i, q in enumerate(best.own):
-        s = data @ data[list(ids).index(q)]
-        want = sorted((-x, j) for x, j in zip(s, ids, strict=True) if j != q)[:5]
-        assert [(-x, j) for x, j in zip(best.score[i], best.id[i], strict=True)] == want
-    assert scored < 0.7 * 60 * 3000
+    centres = rng.normal(size=(40, 64)) * 100
+    data = np.floor(centres[rng.integers(0, 40, 4000)] + rng.normal(size=(4000, 64)) * 2)
+    ids = rng.permutation(4000)
+    assert work_and_best(data[:400], ids[:400], data, ids) < 0.5 * 400 * 4000
+
+
+@pytest.mark.parametrize("dim", [3, 64])
+def test_random_vectors_cost_no_more_than_all_scores(dim):
+    rng = np.random.default_rng(3)
+    data = np.floor(rng.normal(size=(4000, dim)) * 30)
+    ids = rng.permutation(4000)
+    assert work_and_best(data[:400], ids[:400], data, ids) <= 1.02 * 400 * 4000
 
 
 def test_cover_tree_covers():
-    x = np.random.default_rng(4).normal(size=(800, 3))
+    x = np.random.default_rng(4).normal(size=(800, 2))
     t = ct.CoverTree(x)
-    assert sorted(t.order) == list(range(800))
-    for n in range(len(t.centre)):
+    assert sorted(t.order) == list(range(800)) and (t.first < t.last).sum() > 5
+    for n in range(len(t.radius)):
         kids = range(t.first[n], t.last[n])
+        assert np.linalg.norm(x[t.order[t.lo[n] : t.hi[n]]] - t.centre[n], axis=1).max() <= t.radius[n] + 1e-9
+        assert not kids or (min(t.lo[kids.start : kids.stop]), max(t.hi[kids.start : kids.stop])) == (t.lo[n], t.hi[n])
         for a in kids:
             assert t.radius[a] <= t.radius[n] / 2 + 1e-9
-            assert all(np.linalg.norm(x[t.centre[a]] - x[t.centre[b]]) > t.radius[n] / 2 - 1e-9 for b in kids if b != a)
+            assert all(np.linalg.norm(t.centre[a] - t.centre[b]) > t.radius[n] / 2 - 1e-9 for b in kids if b != a)
+
+
+def test_large_integers_are_exact():
+    rng = np.random.default_rng(5)
+    q, d = (rng.integers(-(2**30), 2**30, (7, 5)).astype(float) for _ in range(2))
+    want = [[sum(int(x) * int(y) for x, y in zip(a, b, strict=True)) for b in d] for a in q]
+    assert ct.scores(q, d, np.zeros((7, 7), bool)).tolist() == want
+    with pytest.raises(OverflowError):
+        ct.scores(q * 2.0**10, d, np.zeros((7, 7), bool))
 
 
 @pytest.mark.parametrize("small", [True, False])
@@ -53,6 +79,7 @@ def test_edges(spark, monkeypatch, small):
     if small:
         monkeypatch.setattr(ct, "DATA_BLOCK", 7)
         monkeypatch.setattr(ct, "QUERY_BLOCK", 2)
+        monkeypatch.setattr(ct, "GRID", 3)
     rng = np.random.default_rng(1)
     rows = [(i, rng.integers(-3, 3, 4).astype(float).tolist()) for i in range(0, 300, 2)] + [(i, [1.0, 1.0, 1.0, 1.0]) for i in range(1, 99, 2)]
     rows += [(400, None), (450, []), (500, [1.0, None, 1.0, 1.0]), (550, [float("nan")] * 4), (600, [float("inf")] * 4), (None, [9.0] * 4)]
