@@ -1,4 +1,6 @@
 import numpy as np
+import pytest
+
 from skewindex.llm import nn_descent as nd
 
 SCHEMA = "vec_id long, embedding array<double>, label int, kept string"
@@ -103,28 +105,58 @@ def pairs(rng, n, cosine, noise):
     return rows
 
 
+def wrong(got, truth):
+    return [i for i, x in truth.items() if got[i] != x]
+
+
+def found(spark, rows):
+    out, recall = nd.audited(spark.createDataFrame([(*r, "x") for r in rows], SCHEMA))
+    return {r.vec_id: (r.n_links, r.component_id) for r in out.collect()}, recall
+
+
 def test_few_links_in_a_large_label(spark):
-    rows = pairs(np.random.default_rng(4), 40, 0.931, 12_000)
+    rows = pairs(np.random.default_rng(4), 300, 0.94, 12_000)
     truth = brute(rows)
-    assert sum(n for n, _ in truth.values()) == 80
-    got = nd.near_duplicates(spark.createDataFrame([(*r, "x") for r in rows], SCHEMA)).collect()
-    assert {r.vec_id: (r.n_links, r.component_id) for r in got} == truth
+    got, recall = found(spark, rows)
+    assert sum(n for n, _ in truth.values()) == 600
+    assert len(wrong(got, truth)) <= 2 * 0.02 * 300 and recall >= nd.AIM
+
+
+def test_projections_follow_the_label(spark):
+    """Rounds of projections grow slowly, and a pair at the threshold meets in one of them."""
+    rows = {}
+    for n in (1_000, 64_000):
+        vectors = spark.range(n).selectExpr("1L AS label", "4 AS dim", "id", "cast(concat(chr(id % 90), chr(id % 71), chr(id % 53), chr(id % 47)) AS binary) AS q")
+        rows[n] = nd._meeting_groups(vectors, 0.93, 0).count() / n
+    assert rows[1_000] < rows[64_000] < 4 * rows[1_000]
 
 
 def test_an_audit_that_fails_leads_to_all_links(spark, monkeypatch):
     rows = pairs(np.random.default_rng(5), 60, 0.94, 200)
     truth = brute(rows)
     monkeypatch.setattr(nd, "BLOCK", 40)
-    monkeypatch.setattr(nd, "LINKED", 3)
     lists = spark.createDataFrame([], "u long, v long, s double, kth double")
-    monkeypatch.setattr(nd, "descend", lambda vectors: lists)  # finds nothing
-    got = nd.near_duplicates(spark.createDataFrame([(*r, "x") for r in rows], SCHEMA)).collect()
-    assert {r.vec_id: (r.n_links, r.component_id) for r in got} == truth
+    monkeypatch.setattr(nd, "descend", lambda *_: lists)  # finds nothing
+    assert found(spark, rows) == (truth, 1.0)
 
 
 def test_audit_counts_links(spark):
     rows = around(np.random.default_rng(6), np.eye(16)[0], 20, 0.99)
-    vectors = spark.createDataFrame([(1, 16, i, v.tobytes(), 1) for i, v in enumerate(rows)], "label long, dim int, id long, unit binary, copies long")
+    vectors = spark.createDataFrame([(1, 16, i, v.tobytes(), 1, False) for i, v in enumerate(rows)], "label long, dim int, id long, unit binary, copies long, full boolean")
     counted = spark.createDataFrame([(i, 19 if i % 2 else 1) for i in range(20)], "id long, n long")
-    recall, seen = nd.audit(counted, nd._blocks(vectors), 0.93)
-    assert recall == 200 / 380 and seen.groupBy("id").sum("n").count() == 20
+    assert nd.audit(counted, nd._blocks(vectors), nd._blocks(vectors), 0.93) == 200 / 380
+
+
+@pytest.mark.parametrize("block", [1024, 30])
+@pytest.mark.parametrize("cosine", [0.99, 0.935])
+def test_one_large_component(spark, monkeypatch, block, cosine):
+    """Balls that are linked as a whole, and balls that must be compared, with vectors near them."""
+    monkeypatch.setattr(nd, "BLOCK", block)
+    monkeypatch.setattr(nd, "MEETING", 64)
+    rng = np.random.default_rng(7)
+    base = np.linalg.qr(rng.normal(size=(32, 1)))[0][:, 0]
+    rows = [(i, v.tolist(), 1) for i, v in enumerate(around(rng, base, 300, cosine))]
+    rows += [(1000 + i, v.tolist(), 1) for i, v in enumerate(around(rng, base, 40, 0.9))] + [(2000 + i, rows[i][1], 1) for i in range(5)]
+    rows += [(3000 + i, rng.normal(size=32).tolist(), 1 + i % 2) for i in range(100)]
+    got, _ = found(spark, rows)
+    assert wrong(got, brute(rows)) == []
