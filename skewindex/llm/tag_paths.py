@@ -6,7 +6,13 @@ ratios, given to each node of the path, are smoothed along the page, multiplied
 against), and paths above a threshold are content. The outermost article (or else main) that holds most of
 that text, or else the smallest element that holds all of it, is returned with what stands in it, short
 headings too, but for parts that HTML or their names mark as menus, adverts, notices, forms or
-comments. An element with most of the page's text is marked only by a whole name.
+comments. A part of a name marks an element only if most of the page's text is elsewhere; so does a
+whole name where another one names content ("entry-content share"). A form is left out unless it
+holds nearly all text, as a form around a whole page does.
+
+A tag ends at the first > outside the quoted values of its attributes. Where quotes would hide every
+> up to the end of the page, they count as plain characters from there on, so that reading is
+linear.
 
 Text: character references decoded; within a block white space becomes one space; blocks are
 joined by one space in page order. Defined results: a null or empty page, or one without text,
@@ -25,7 +31,8 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-_TAG = re.compile(r"""<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>"']|"[^"]*"|'[^']*'|["'])*?)>""", re.S)
+_START = re.compile(r"<!--|<!\[CDATA\[|<[!?]|<(/?)([a-zA-Z][^\s/>]*)")
+_STOP = re.compile(r"""[>"']""")
 _NAMES = re.compile(r"""(?:^|\s)(class|id|role)\s*=\s*("[^"]*"|'[^']*'|[^\s"'>]+)""", re.I)
 _HIDDEN = re.compile(r"""(?:^|\s)hidden(?=[\s=/]|$)|aria-hidden\s*=\s*["']?true|display\s*:\s*none""", re.I)
 _PUNCTUATION = re.compile(r"[.,;:!?…。，、；：！？]")
@@ -35,7 +42,7 @@ VOID = set("area base br col embed hr img input link meta param source track wbr
 INLINE = set(
     "a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd label mark q s samp small span strike strong sub sup time tt u var wbr".split()
 )
-SILENT = set("head script style noscript template svg math iframe object canvas audio video select datalist textarea button form nav aside footer dialog menu".split())
+SILENT = set("head script style noscript template svg math iframe object canvas audio video select datalist textarea button nav aside footer dialog menu".split())
 RAW = set("script style textarea title noscript iframe template xmp".split())
 PARAGRAPHS = set("p h1 h2 h3 h4 h5 h6 li dt dd td th pre blockquote figcaption caption".split())
 # A start tag of the key closes an open element of its values.
@@ -49,18 +56,21 @@ ASIDE = set(
     "nav navbar navigation menu breadcrumb breadcrumbs sidebar widget toolbar pagination pager footer masthead topbar "
     "comment comments disqus reply replies respond share sharing social related recommended newsletter subscribe subscription signup login search".split()
 )
+# Name parts of elements that may be the article.
+CONTENT = set("article body content entry layout main page post site story text wrapper".split())
 # A name with one of these says how the page is, not what the element is.
 STATES = set("no not without with has is open closed enabled disabled".split())
 _PARTS = re.compile(r"[A-Za-z]+")
 SPREAD = 1.0  # of the smoothing along the page, in nodes
 SHARE = 0.2  # of the strongest node's score that makes content
+MOST, NEARLY_ALL = 0.5, 0.9  # of the page's text that a marked element, a form must hold to be no part beside it
 ARTICLE = 0.6  # of the content that an article or main element must hold to be preferred
 
 
 class _Open:
     __slots__ = ("tag", "label", "silent", "number", "weak")
 
-    def __init__(self, tag: str, label: str, silent: bool, number: int, weak: tuple[int, ...]):
+    def __init__(self, tag: str, label: str, silent: bool, number: int, weak: tuple[tuple[int, float], ...]):
         self.tag, self.label, self.silent, self.number, self.weak = tag, label, silent, number, weak
 
 
@@ -69,15 +79,55 @@ def _opened(tag: str, attributes: str, stack: list[_Open], number: int) -> _Open
     names = [n for w in whole for n in _PARTS.findall(w)]
     silent = stack[-1].silent if stack else False
     named = tag not in ("body", "html", "article", "main")
-    silent = silent or tag in SILENT or named and any(w in ASIDE for w in whole)
+    doubted = any(not CONTENT.isdisjoint(_PARTS.findall(w)) for w in whole)
+    silent = silent or tag in SILENT or named and not doubted and any(w in ASIDE for w in whole)
     weak = stack[-1].weak if stack else ()
-    if named and any(not parts.isdisjoint(ASIDE) and parts.isdisjoint(STATES) for parts in (set(_PARTS.findall(w)) for w in whole)):
-        weak = (*weak, number)
+    if tag == "form":
+        weak = (*weak, (number, NEARLY_ALL))
+    elif named and any(not parts.isdisjoint(ASIDE) and parts.isdisjoint(STATES) for parts in (set(_PARTS.findall(w)) for w in whole)):
+        weak = (*weak, (number, MOST))
     silent = silent or tag == "header" and not any(x.tag in ("article", "main") for x in stack)
     silent = silent or bool(attributes) and tag != "body" and bool(_HIDDEN.search(attributes))
     return _Open(tag, f"{tag}.{names[0]}" if names else tag, silent, number, weak)
 
 
+class _Tags:
+    """Reads the tags of a page from left to right."""
+
+    def __init__(self, page: str):
+        self.page, self.quotes, self.unclosed = page, True, set()
+
+    def _end(self, at: int) -> int:
+        """Where the tag that is open at `at` ends; -1 if nowhere."""
+        page, start = self.page, at
+        while self.quotes and (m := _STOP.search(page, at)):
+            at = m.end()
+            if m[0] == ">":
+                return m.start()
+            if m[0] not in self.unclosed and page[max(start, m.start() - 50) : m.start()].rstrip().endswith("="):  # a value begins
+                close = page.find(m[0], at)
+                if close < 0:
+                    self.unclosed.add(m[0])  # none further on either
+                else:
+                    at = close + 1
+        end = page.find(">", start)
+        if end >= 0:
+            self.quotes = False
+        return end
+
+    def next(self, at: int) -> tuple[int, int, str, str, str] | None:
+        """(start, end, "/" of an end tag, name, attributes) of the next tag; no name for comments and the like."""
+        m = _START.search(self.page, at)
+        if not m:
+            return None
+        if m[2]:
+            end = self._end(m.end())
+            return None if end < 0 else (m.start(), end + 1, m[1], m[2].lower(), self.page[m.end() : end])
+        close = {"<!--": "-->", "<![CDATA[": "]]>"}.get(m[0], ">")
+        end = self.page.find(close, m.end())
+        return m.start(), len(self.page) if end < 0 else end + len(close), "", "", ""
+
+
 def text_nodes(page: str) -> list[tuple[tuple[int, ...], str, str, int]]:
     """(numbers of the open elements, path, text, characters in links) of every text that no
     marked part holds, a node per run between block tags."""
@@ -99,15 +149,15 @@ def text_nodes(page: str) -> list[tuple[tuple[int, ...], str, str, int]]:
             piece.append(raw)
             linked += len(raw) * (links > 0)
 
-    at, size = 0, len(page)
+    at, size, tags = 0, len(page), _Tags(page)
     while at < size:
-        m = _TAG.search(page, at)
-        if not m:
+        found = tags.next(at)
+        if not found:
             take(page[at:])
             break
-        take(page[at : m.start()])
-        at = m.end()
-        close, tag, attributes = m[1], (m[2] or "").lower(), m[3]
+        start, end, close, tag, attributes = found
+        take(page[at:start])
+        at = end
         if not tag:
             continue
         if tag in INLINE and tag not in RAW:
@@ -137,10 +187,10 @@ def text_nodes(page: str) -> list[tuple[tuple[int, ...], str, str, int]]:
     end_node()
     inside: dict[int, int] = defaultdict(int)
     for marks, node in zip(weak, nodes, strict=True):
-        for n in marks:
+        for n, _ in marks:
             inside[n] += len(node[2])
     total = sum(len(node[2]) for node in nodes)
-    return [node for marks, node in zip(weak, nodes, strict=True) if all(2 * inside[n] > total for n in marks)]
+    return [node for marks, node in zip(weak, nodes, strict=True) if all(inside[n] > share * total for n, share in marks)]
 
 
 def path_scores(nodes: list[tuple]) -> list[float]:

@@ -1,5 +1,7 @@
 import html
 import re
+import time
+from html.parser import HTMLParser
 
 import pytest
 
@@ -67,3 +69,55 @@ def test_headline_beside_the_body():
 def test_names_that_do_not_mark_a_page(name):
     page = f"<body><div class='{name}'><h1>T</h1><p>{LONG}</p><p>{LONG}</p></div><div class='sidebar-box'><p>Aside, here.</p></div></body>"
     assert tp.main_text(page) == f"T {LONG} {LONG}"
+
+
+ASIDE = (
+    '<nav><ul><li><a href="/a">Home</a></li><li><a href="/b">News, and more</a></li></ul></nav><div class="cookie-notice">We use cookies, sorry.</div>'
+)
+AFTER = '<div id="comments"><p>Reader: a comment, with marks, and quite long; really.</p></div><aside>Also read, this.</aside><footer>&copy; All rights.</footer>'
+
+
+class Plain(HTMLParser):
+    """The words of the article's markup, by another parser."""
+
+    def __init__(self, markup):
+        super().__init__()
+        self.words = []
+        self.feed(markup)
+
+    def handle_data(self, data):
+        self.words += data.split()
+
+
+@pytest.mark.parametrize(
+    "frame",
+    [
+        "<div class='hfeed site no-sidebar'>{}</div>", "<div class='layout has-sidebar'>{}</div>", "<div class='elementor-widget-container'>{}</div>",
+        "<div class='entry-content share'>{}</div>", "<div class='comment-free search-page'>{}</div>", "<form id='aspnetForm' action='x'>{}</form>",
+        "<main>{}</main>", "<div id=page><div id=main-wrapper><section>{}</section></div></div>", "<table class=layout><tr><td>{}</td></tr></table>",
+        "<article class='post type-post'>{}</article>", "{}", "<div role=main><div class='td-post-content social'>{}</div></div>",
+    ],
+)
+def test_templates(frame):
+    rest = "".join(f"<p>{LONG} Number {i}, <em>as</em> it were.</p>" for i in range(6))
+    article = f"<h1>Title</h1>{rest}<ul><li>{LONG}</li></ul><blockquote>{LONG}</blockquote><p>Last.</p>"
+    page = f"<html><head><title>No</title></head><body>{ASIDE}{frame.format(article)}{AFTER}</body></html>"
+    assert tp.main_text(page).split() == Plain(article).words
+
+
+def test_a_form_beside_the_article_and_long_comments_go():
+    form = f"<form><p>{LONG}</p><label>Name</label></form>"
+    comments = f"<div class=comments>{'<p>' + LONG + ' Says a reader.</p>'}</div>" * 5
+    assert tp.main_text(f"<div id=content><p>{LONG}</p><p>{LONG}</p>{form}</div>{comments}") == f"{LONG} {LONG}"
+
+
+@pytest.mark.parametrize("page", ["<a " + "\"'" * 50_000, '<a ="> "' * 15_000, "<a =\"'" * 15_000, "<a " * 30_000 + ">", "<" * 100_000, "<a x='" + '"' * 100_000 + ">", "<!--" * 25_000])
+def test_reading_is_linear(page):
+    began = time.thread_time()
+    tp.main_text(page)
+    assert time.thread_time() - began < 3
+
+
+@pytest.mark.parametrize("tag", ["<p title='a>b'>", '<p title = "a>b" x>', "<p don't>", "<p a=b'c>", "<p a='unclosed>"])
+def test_quotes_in_tags(tag):
+    assert tp.main_text(f"<div>{tag}{LONG}</p></div>") == LONG
