@@ -1,13 +1,15 @@
 """Language identification by compression with per-language zstandard dictionaries.
 
 Every language has a raw-content dictionary: words of its training texts. A text is folded to
-lower-case letter runs, cut into pieces of bounded length, and each piece is compressed with every
-dictionary; the language with the smallest total wins (ties: by name). The score is the share by
+lower-case runs of letters (by Unicode category), cut into pieces of bounded length, and each piece is compressed with every
+dictionary; the language with the smallest total wins (ties: most of the
+text's distinct words in the dictionary, then by name). The score is the share by
 which the best total is below the second, from 0 to 1; a prediction whose score is under
 `MARGIN` is marked as rejected but still named.
 
 Training reads a bounded, documented sample: of each language the `SAMPLE` training rows of
-smallest text digest (copies once), a slice of each, `DICTIONARY` bytes together. Prediction reads whole texts.
+smallest text digest (copies once), `DICTIONARY` bytes together. Slices are cut from the texts before they
+leave the executors, so that what reaches the driver is bounded by language. Prediction reads whole texts.
 
 Defined results: a null or empty text or one without a letter is `und` with score 0, as is
 everything when no language was learned; with a single language its score is 1. Rows of null
@@ -17,7 +19,6 @@ doc_id are predicted but never learned from. Other columns are not read.
 from __future__ import annotations
 
 import re
-import zlib
 
 import pandas as pd
 import zstandard
@@ -27,14 +28,16 @@ from pyspark.sql import functions as F
 SAMPLE = 240
 DICTIONARY = 96_000
 PIECE = 1000
-LEVEL, SHORT_LEVEL = 6, 12  # short texts get the more thorough search
-SHORT = 300
+LEVEL = 12
 MARGIN = 0.01
 _LETTERS = re.compile(r"[^\W\d_]+")
 
 
 def folded(text: str | None) -> str:
-    return " ".join(_LETTERS.findall(text.lower())) if text else ""
+    words = _LETTERS.findall(text.lower()) if text else []
+    # The pattern also takes numerals such as those of fractions and exponents.
+    clean = (w if w.isalpha() else " ".join("".join(c if c.isalpha() else " " for c in w).split()) for w in words)
+    return " ".join(w for w in clean if w)
 
 
 def held_out(doc_id):
@@ -53,23 +56,24 @@ def learn(docs: DataFrame, sample: int = SAMPLE, size: int = DICTIONARY) -> dict
         F.conv(F.substring("h", 1, 8), 16, 10).cast("double") < bound
     )
     ids = few.withColumn("i", F.row_number().over(Window.partitionBy("lang").orderBy("h"))).where(f"i <= {int(sample)}")
-    rows = usable.select("doc_id", "lang", "text").join(F.broadcast(ids.select("doc_id", "lang")), ["doc_id", "lang"]).distinct().collect()
-    parts: dict[str, list[str]] = {}
-    for r in sorted(rows, key=lambda r: (r.lang, r.doc_id, r.text)):
-        parts.setdefault(r.lang, []).append(folded(r.text))
+    # Slices from anywhere in the texts (near copies share their beginnings), twice what is needed,
+    # as some are short.
+    ids = ids.select("doc_id", "lang", F.ceil(F.lit(2.0 * size) / F.least("n", F.lit(sample))).cast("int").alias("wide"))
+    start = F.pmod(F.crc32("text"), F.greatest(F.lit(1), F.char_length("text") - F.col("wide"))) + 1
+    rows = usable.join(F.broadcast(ids), ["doc_id", "lang"]).select("doc_id", "lang", F.col("text").substr(start.cast("int"), F.col("wide")).alias("slice")).distinct().collect()
+    parts: dict[str, list[bytes]] = {}
+    for r in sorted(rows, key=lambda r: (r.lang, r.doc_id, r.slice)):
+        if t := folded(r.slice):
+            parts.setdefault(r.lang, []).append(t.encode())
     out = {}
-    for lang, texts in sorted(parts.items()):
-        data = [t.encode() for t in texts if t]
-        each = max(1, size // max(1, len(data)))
-        # Slices from anywhere in the texts: near copies share their beginnings.
-        starts = [zlib.crc32(t) % max(1, len(t) - each) for t in data]
-        content = b" ".join(t[i : i + each] for t, i in zip(data, starts, strict=True)).decode(errors="ignore")
+    for lang, data in sorted(parts.items()):
+        each = size // len(data)
+        content = b" ".join(t[:each] for t in data)
         for t in data:  # short texts leave room for more of the longer ones
-            if len(content.encode()) >= size:
+            if len(content) >= size:
                 break
-            content += " " + t[each : each + size - len(content)].decode(errors="ignore")
-        if content.strip():
-            out[lang] = content.encode()[-size:]
+            content += b" " + t[each : each + size - len(content)]
+        out[lang] = content[-size:].decode(errors="ignore").encode()
     return out
 
 
@@ -77,9 +81,9 @@ def predict(docs: DataFrame, dictionaries: dict[str, bytes]) -> DataFrame:
     """docs (doc_id, text) with lang_pred, score and rejected instead of the text."""
 
     def run(batches):
-        packers = [{lang: _packer(content, level) for lang, content in dictionaries.items()} for level in (LEVEL, SHORT_LEVEL)]
+        packers = {lang: (_packer(content), frozenset(content.split())) for lang, content in dictionaries.items()}
         for pdf in batches:
-            found = [_best(folded(t).encode(), *packers) for t in pdf.text]
+            found = [_best(folded(t).encode(), packers) for t in pdf.text]
             yield pd.DataFrame(
                 {
                     "doc_id": pdf.doc_id.astype("Int64"),
@@ -92,20 +96,21 @@ def predict(docs: DataFrame, dictionaries: dict[str, bytes]) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long"), "text").mapInPandas(run, "doc_id long, lang_pred string, score double, rejected boolean")
 
 
-def _packer(content: bytes, level: int) -> zstandard.ZstdCompressor:
+def _packer(content: bytes) -> zstandard.ZstdCompressor:
     made = zstandard.ZstdCompressionDict(content, dict_type=zstandard.DICT_TYPE_RAWCONTENT)
-    how = zstandard.ZstdCompressionParameters.from_level(level, dict_size=len(content), source_size=PIECE, write_content_size=False)
+    how = zstandard.ZstdCompressionParameters.from_level(LEVEL, dict_size=len(content), source_size=PIECE, write_content_size=False)
     made.precompute_compress(compression_params=how)
     return zstandard.ZstdCompressor(compression_params=how, dict_data=made)
 
 
-def _best(data: bytes, packers: dict, thorough: dict) -> tuple[str, float]:
+def _best(data: bytes, packers: dict) -> tuple[str, float]:
     if not data or not packers:
         return "und", 0.0
     data = b" " + data + b" "
     pieces = [data[i : i + PIECE] for i in range(0, len(data), PIECE)]
-    chosen = thorough if len(data) <= SHORT else packers
-    totals = sorted((sum(len(p.compress(x)) for x in pieces), lang) for lang, p in chosen.items())
+    totals = sorted((sum(len(p.compress(x)) for x in pieces), lang) for lang, (p, _) in packers.items())
     if len(totals) == 1:
         return totals[0][1], 1.0
-    return totals[0][1], 1 - totals[0][0] / totals[1][0]
+    words, least = set(data.split()), totals[0][0]
+    ties = [lang for size, lang in totals if size == least]
+    return max(ties, key=lambda lang: len(words & packers[lang][1])), 1 - least / totals[1][0]
