@@ -10,8 +10,9 @@
    copies are first settled per (source, size), largest size first, each step carrying the
    words that rounding left over to the next smaller size: a source ends within half its
    smallest document of the target as long as the ceiling leaves room. Within a (source, size)
-   the copies go round by rank; ranks come from counts per bucket and a small window in each
-   bucket, so that a size which a third of all documents share is not one task.
+   the copies go round by rank; ranks come from counts per bucket of ids (by digest, their number
+   follows the rows) and a small window in each bucket, so that a size which a third of all
+   documents share is not one task, whatever the number of documents.
 
 Everything is deterministic in the rows. Defined results: a null text has size 0; documents of
 size 0 take no words; a null source is a source of its own, the last; an empty table gives an
@@ -25,7 +26,7 @@ from pyspark.sql import functions as F
 
 from skewindex.llm.common import WORD, save
 
-BUCKETS = 64
+BUCKETS, BUCKET_ROWS = 64, 100_000  # least number of buckets, and rows of one on average beyond it
 
 
 def words_in(text: Column) -> Column:
@@ -89,11 +90,12 @@ def settle_copies(levels: Column, rate: Column, ceiling: int) -> Column:
 def mix(docs: DataFrame, weights: tuple = (3, 1, 2), share: float = 1.5, ceiling: int = 2) -> DataFrame:
     """doc_id, size, source_size, target, taken (words the mix takes) and copies, a row per row."""
     # k stands for the source in joins: a null source equals itself.
+    digest = F.conv(F.substring(F.md5(F.coalesce(F.col("doc_id").cast("string"), F.col("text"), F.lit(""))), 1, 8), 16, 10).cast("long")
     sized = save(
-        docs.select("doc_id", "source", words_in(F.col("text")).alias("size"))
+        docs.select("doc_id", "source", words_in(F.col("text")).alias("size"), digest.alias("bucket"))
         .withColumn("k", F.when(F.col("source").isNull(), "").otherwise(F.concat(F.lit("="), "source")))
-        .withColumn("bucket", F.pmod(F.coalesce("doc_id", F.lit(0)), F.lit(BUCKETS)))
     )
+    sized = sized.withColumn("bucket", F.col("bucket") % max(BUCKETS, sized.count() // BUCKET_ROWS))
     cells = sized.groupBy("k", "source", "size", "bucket").agg(F.count("*").alias("n"))
     levels = save(
         cells.groupBy("k", "source", "size").agg(F.sum("n").alias("n"), F.sort_array(F.collect_list(F.struct("bucket", "n"))).alias("buckets"))
@@ -166,7 +168,7 @@ step AS (
     FROM step s JOIN lvl l ON l.source IS NOT DISTINCT FROM s.source AND l.j = s.j + 1
     JOIN tgt t ON t.source IS NOT DISTINCT FROM s.source)),
 ranked AS (
-  SELECT *, row_number() OVER (PARTITION BY source, size ORDER BY ((doc_id % 64) + 64) % 64, doc_id) - 1 AS i FROM sized)
+  SELECT *, row_number() OVER (PARTITION BY source, size ORDER BY ('0x' || substr(md5(doc_id::VARCHAR), 1, 8))::BIGINT % 64, doc_id) - 1 AS i FROM sized)
 SELECT r.doc_id, r.size, t.source_size, t.target,
        (coalesce(s.copies // s.n + CASE WHEN r.i < s.copies % s.n THEN 1 ELSE 0 END, 0) * r.size)::BIGINT AS taken,
        coalesce(s.copies // s.n + CASE WHEN r.i < s.copies % s.n THEN 1 ELSE 0 END, 0)::BIGINT AS copies

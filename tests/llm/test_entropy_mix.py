@@ -64,3 +64,16 @@ def test_edges(spark):
 def test_main_path_is_native(spark, data_dir):
     df = em.mix(spark.read.parquet(f"{data_dir}/documents.parquet"))
     assert not any(x in df._jdf.queryExecution().toString() for x in ("Python", "Pandas", "Arrow"))
+
+
+def test_ids_in_steps_and_more_buckets(spark, monkeypatch):
+    """One size, ids in steps of 64: each bucket holds a small share, and more buckets give as good a mix."""
+    docs = spark.range(0, 64 * 6400, 64).selectExpr("id AS doc_id", "'two words' AS text", "IF(id % 192 = 0, 'a', 'b') AS source")
+    taken = {}
+    for rows in (100_000, 20):
+        monkeypatch.setattr(em, "BUCKET_ROWS", rows)
+        got = em.mix(docs).toPandas()
+        sums = got.groupby("source_size").agg({"taken": "sum", "target": "first"})
+        assert (abs(sums.taken - sums.target) <= 2).all() and got.copies.between(0, 2).all() and len(got) == 6400
+        taken[rows] = sums.taken.tolist()
+    assert taken[100_000] == taken[20]
