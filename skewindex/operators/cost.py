@@ -7,7 +7,7 @@ the device. Expressions are plain SQL arithmetic over columns, so that they run
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from skewindex.params import Params
@@ -101,6 +101,7 @@ def time_measures(p: Params) -> dict[str, str]:
         "insert_plain_walk": f"{vd} * {cost['probe']} + {vf} * {walk('chain_frequent')} + {vr} * {walk('chain_rare')} + {num(p.t_new)}",
         "insert_plain_tail": f"{vd} * ({cost['probe']} + {cost['update_tail']}) + {num(p.t_new)}",
         "insert_hybrid_walk": f"{vd} * {cost['probe']} + {cost['append']} + {vr} * {walk('chain_rare')} + {num(p.t_new)}",
+        "insert_saved_tail": f"{vf} * {cost['update_tail']} - {cost['append']}",
         "insert_hybrid_tail": f"{vd} * {cost['probe']} + {cost['append']} + {vr} * {cost['update_tail']} + {num(p.t_new)}",
     }
 
@@ -149,6 +150,29 @@ def per_term(freq: DataFrame, n_docs: int, p: Params) -> DataFrame:
     )
 
 
+def list_pages(lexicon: DataFrame, p: Params, align: bool) -> DataFrame:
+    """(term, term_id, df, pages) that reading a term's list touches. Aligned: a list longer than a page starts at a page's
+    beginning; otherwise lists follow each other in the dictionary's order. Running offsets are summed
+    in two levels, so that no task orders the whole dictionary."""
+    size = (F.col("df") * p.pointer).alias("bytes")
+    rows = lexicon.select("term", "term_id", "df", size, F.floor(F.col("term_id") / 65536).alias("block"))
+    if align:
+        return rows.select("term", "term_id", "df", F.ceil(F.col("bytes") / p.page).alias("pages"))
+    whole = Window.orderBy("block").rowsBetween(Window.unboundedPreceding, -1)  # a row per 65,536 terms
+    blocks = rows.groupBy("block").agg(F.sum("bytes").alias("total"))
+    blocks = blocks.select("block", F.coalesce(F.sum("total").over(whole), F.lit(0)).alias("base"))
+    before = Window.partitionBy("block").orderBy("term_id").rowsBetween(Window.unboundedPreceding, -1)
+    at = rows.withColumn("in_block", F.coalesce(F.sum("bytes").over(before), F.lit(0))).join(F.broadcast(blocks), "block")
+    start = F.col("base") + F.col("in_block")
+    return at.select("term", "term_id", "df", (F.floor((start + F.col("bytes") - 1) / p.page) - F.floor(start / p.page) + 1).alias("pages"))
+
+
+def term_length(freq: DataFrame) -> DataFrame:
+    """Mean bytes of a term over the dictionary and over the text's words, in place of an assumed length."""
+    size = F.octet_length("term").cast("long")
+    return freq.agg(F.avg(size).alias("in_dictionary"), (F.sum(size * F.col("tf")) / F.sum("tf")).alias("in_text"))
+
+
 def saving(plain: str, hybrid: str) -> dict[str, str]:
     """Both readings of a saving: over the hybrid, and as a share of the plain index."""
     return {"over_hybrid": f"{plain} / {hybrid} - 1", "share": f"1 - {hybrid} / {plain}"}

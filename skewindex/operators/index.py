@@ -29,6 +29,13 @@ class Index:
     lists: DataFrame  # static: term_id, chunk, docs, n; dynamic: term_id, rec_no, epoch, docs, n
     matrix: DataFrame  # static: slot, w, word; dynamic: doc_ord, epoch, sig
     record: int = 6
+    n_terms: int = 0  # terms are numbered from 0
+    tails: DataFrame | None = None  # dynamic: term_id, total postings, a row or more per rare term
+    noise: DataFrame | None = None  # term; words that never enter
+
+
+APPENDED = ("lexicon", "doc_map", "lists", "matrix", "tails")
+BROADCAST_TERMS = 100_000  # frequent terms that are sent to all tasks: some 10 MB
 
 
 def document_map(docs: DataFrame, doc: str = "doc_id") -> DataFrame:
@@ -36,8 +43,11 @@ def document_map(docs: DataFrame, doc: str = "doc_id") -> DataFrame:
 
 
 def placed(inc: DataFrame, lexicon: DataFrame, doc_map: DataFrame, frequent: bool) -> DataFrame:
-    """(doc_ord, term_id, slot) of the incidences of one class of terms."""
+    """(doc_ord, term_id, slot) of the incidences of one class of terms. Frequent terms are the most
+    skewed keys there are, and few: they are broadcast while they are at most BROADCAST_TERMS."""
     side = lexicon.where("is_frequent" if frequent else "not is_frequent").select("term", "term_id", "slot")
+    if frequent and side.count() <= BROADCAST_TERMS:
+        side = F.broadcast(side)
     return inc.join(side, "term").join(doc_map, "doc_id").select("doc_ord", "term_id", "slot")
 
 
@@ -84,49 +94,68 @@ def growing_records(df_counts: DataFrame, first: int = 2, growth: int = 2) -> Da
     return df_counts.select("term", "df", n.alias("records"))
 
 
-def build_static(inc: DataFrame, docs: DataFrame, ranked: DataFrame, r: int) -> Index:
+def clustered(df: DataFrame, *keys: str) -> DataFrame:
+    """Files and row groups of key intervals, so that a lookup's filter skips the others."""
+    return df.repartitionByRange(*keys).sortWithinPartitions(*keys)
+
+
+def build_static(inc: DataFrame, docs: DataFrame, ranked: DataFrame, r: int, noise: DataFrame | None = None) -> Index:
     doc_map = save(document_map(docs))
     lexicon = save(build_lexicon(ranked, r))
-    lists = save(packed_lists(placed(inc, lexicon, doc_map, False)))
-    words = save(bit_words(placed(inc, lexicon, doc_map, True)))
-    return Index("static", doc_map.count(), r, lexicon, doc_map, lists, words)
+    lists = save(clustered(packed_lists(placed(inc, lexicon, doc_map, False)), "term_id", "chunk"))
+    words = save(clustered(bit_words(placed(inc, lexicon, doc_map, True)), "slot", "w"))
+    return Index("static", doc_map.count(), r, lexicon, doc_map, lists, words, n_terms=lexicon.count(), noise=noise)
 
 
-def build_dynamic(inc: DataFrame, docs: DataFrame, ranked: DataFrame, r: int, record: int = 6, epoch: int = 0) -> Index:
+def build_dynamic(inc: DataFrame, docs: DataFrame, ranked: DataFrame, r: int, record: int = 6, epoch: int = 0, noise: DataFrame | None = None) -> Index:
     doc_map = save(document_map(docs))
     lexicon = save(build_lexicon(ranked, r))
     stamp = F.lit(epoch).cast("long").alias("epoch")
-    lists = save(chained_lists(placed(inc, lexicon, doc_map, False), record).select("term_id", "rec_no", stamp, "docs", "n"))
+    lists = chained_lists(placed(inc, lexicon, doc_map, False), record).select("term_id", "rec_no", stamp, "docs", "n")
+    lists = save(clustered(lists, "term_id", "rec_no"))
     rows = save(signatures(placed(inc, lexicon, doc_map, True), doc_map, r).select("doc_ord", stamp, "sig"))
-    return Index("dynamic", doc_map.count(), r, lexicon, doc_map, lists, rows, record)
-
-
-def insert_documents(index: Index, inc: DataFrame, docs: DataFrame, epoch: int) -> Index:
-    """Appends a batch: new ordinals and signature rows, rare postings on the tails of their chains
-    (a partly filled record goes on in a further row of its number), new terms as rare ones."""
-    fresh = save(document_map(docs).withColumn("doc_ord", F.col("doc_ord") + index.n_docs))
-    known = index.lexicon
-    next_id = known.agg(F.coalesce(F.max("term_id"), F.lit(-1))).first()[0] + 1
+    tails = save(lists.groupBy("term_id").agg(F.sum("n").alias("total")))
+    return Index("dynamic", doc_map.count(), r, lexicon, doc_map, lists, rows, record, lexicon.count(), tails, noise)
+
+
+def insert_documents(index: Index, inc: DataFrame, docs: DataFrame, epoch: int, folder: str | None = None) -> Index:
+    """Appends a batch at a cost of the batch: new ordinals and signature rows, rare postings on the tails of
+    their chains (a partly filled record goes on in a further row of its number), new terms as rare ones. Noise
+    words of the index are left out. Only rows are added to each table, in `folder` if one is given."""
+    at = {name: f"{folder}/{name}" if folder else None for name in (*APPENDED, "batch")}
+    fresh = save(document_map(docs).withColumn("doc_ord", F.col("doc_ord") + index.n_docs), at["doc_map"])
+    if index.noise is not None:
+        inc = inc.join(index.noise.select("term"), "term", "left_anti")
+    inc = save(inc.join(fresh, "doc_id").select("term", "doc_ord"), at["batch"])
     counts = inc.groupBy("term").agg(F.count("*").alias("df"))
-    new = dense(counts.join(known, "term", "left_anti"), F.asc("term"), out="at")
-    rank = known.agg(F.coalesce(F.max("rnk"), F.lit(0))).first()[0]
+    held = save(index.lexicon.join(counts.select("term"), "term", "left_semi"))
+    new = dense(counts.join(held.select("term"), "term", "left_anti"), F.asc("term"), out="at")
+    number = F.col("at") + index.n_terms
     added = new.select(
-        "term", (F.col("at") + next_id).alias("term_id"), F.col("df").alias("tf"), "df", (F.col("at") + rank + 1).alias("rnk"),
-        F.lit(False).alias("is_frequent"), F.lit(None).cast(known.schema["slot"].dataType).alias("slot"), (F.col("at") + next_id).alias("head"),
+        "term", number.alias("term_id"), F.col("df").alias("tf"), "df", (number + 1).alias("rnk"),
+        F.lit(False).alias("is_frequent"), F.lit(None).cast(index.lexicon.schema["slot"].dataType).alias("slot"), number.alias("head"),
     )
-    lexicon = save(known.unionByName(added))
-    rare = placed(inc, lexicon, fresh, False)
-    tails = chain_tail(index.lists).select("term_id", "total")
-    positioned = chain_of(rare, 1 << 30).drop("rec_no").join(tails, "term_id", "left")
-    at = F.coalesce("total", F.lit(0)) + F.row_number().over(Window.partitionBy("term_id").orderBy("doc_ord")) - 1
+    added = save(added.select(*index.lexicon.columns), at["lexicon"])
+    known = held.unionByName(added).select("term", "term_id", "slot", "is_frequent")
+    placed_ = inc.join(known, "term").drop("term")
+    rare = placed_.where("not is_frequent").select("term_id", "doc_ord")
+    # Chains only grow, so that the latest tail of a term is its largest.
+    tails = index.tails.join(rare.select("term_id").distinct(), "term_id", "left_semi").groupBy("term_id").agg(F.max("total").alias("total"))
+    place = F.coalesce("total", F.lit(0)) + F.row_number().over(Window.partitionBy("term_id").orderBy("doc_ord")) - 1
+    positioned = rare.join(tails, "term_id", "left").withColumn("place", place)
     stamp = F.lit(epoch).cast("long").alias("epoch")
-    records = positioned.withColumn("rec_no", F.floor(at / index.record).cast("int")).groupBy("term_id", "rec_no")
-    records = records.agg(F.sort_array(F.collect_list("doc_ord")).alias("docs"), F.count("*").alias("n")).select("term_id", "rec_no", stamp, "docs", "n")
-    rows = signatures(placed(inc, lexicon, fresh, True), fresh, index.r).select("doc_ord", stamp, "sig")
-    return replace(
-        index, n_docs=index.n_docs + fresh.count(), lexicon=lexicon, doc_map=index.doc_map.unionByName(fresh),
-        lists=index.lists.unionByName(save(records)), matrix=index.matrix.unionByName(save(rows)),
-    )
+    records = positioned.groupBy("term_id", F.floor(F.col("place") / index.record).cast("int").alias("rec_no"))
+    records = records.agg(F.sort_array(F.collect_list("doc_ord")).alias("docs"), F.count("*").alias("n"), (F.max("place") + 1).alias("total"))
+    records = save(records.select("term_id", "rec_no", stamp, "docs", "n", "total"), at["lists"])
+    grown = save(records.groupBy("term_id").agg(F.max("total").alias("total")), at["tails"])
+    rows = save(signatures(placed_.where("is_frequent"), fresh, index.r).select("doc_ord", stamp, "sig"), at["matrix"])
+    return joined(index, {"lexicon": added, "doc_map": fresh, "lists": records.drop("total"), "matrix": rows, "tails": grown}, fresh.count(), added.count())
+
+
+def joined(index: Index, delta: dict[str, DataFrame], n_docs: int, n_terms: int) -> Index:
+    """The index with the rows that a batch adds."""
+    whole = {name: getattr(index, name).unionByName(delta[name]) for name in APPENDED}
+    return replace(index, n_docs=index.n_docs + n_docs, n_terms=index.n_terms + n_terms, **whole)
 
 
 def compact(index: Index) -> Index:
@@ -143,6 +172,32 @@ def moved_terms(lexicon: DataFrame, ranked: DataFrame, r: int) -> DataFrame:
     return both.where("was <> now")
 
 
+def group_slices(rows: DataFrame, epoch: int, key: str = "slot") -> DataFrame:
+    """The compromise between rows and columns: per epoch and group of 32,768 documents a slice of each
+    term. A batch appends rows of its own epoch and rewrites none: (epoch, grp, slot, bits)."""
+    slices = bit_slices(rows, key)
+    return slices.select(F.lit(epoch).cast("long").alias("epoch"), F.col("bucket").alias("grp"), key, "bits")
+
+
+def reverse_chains(lists: DataFrame) -> DataFrame:
+    """Records linked from new to old: (term_id, head, rec_no, older, docs). The dictionary points at the newest
+    record (head), which is where an insertion goes on; `older` is the next record of a search."""
+    own = Window.partitionBy("term_id")
+    merged = lists.groupBy("term_id", "rec_no").agg(F.sort_array(F.flatten(F.collect_list("docs"))).alias("docs"))
+    older = F.when(F.col("rec_no") > 0, F.col("rec_no") - 1)
+    return merged.select("term_id", F.max("rec_no").over(own).alias("head"), "rec_no", older.alias("older"), "docs")
+
+
+def growing_chains(rows: DataFrame, first: int = 2, growth: int = 2) -> DataFrame:
+    """Chains whose records grow by a factor at every overflow (an extension): (term_id, rec_no, room, docs).
+    Record i has room for first * growth^i postings."""
+    at = F.row_number().over(Window.partitionBy("term_id").orderBy("doc_ord")) - 1
+    # The small addend keeps exact powers from falling below their logarithm.
+    rec = F.floor(F.log(float(growth), 1 + at * (growth - 1) / F.lit(first)) + 1e-9).cast("int")
+    held = rows.withColumn("rec_no", rec).groupBy("term_id", "rec_no").agg(F.sort_array(F.collect_list("doc_ord")).alias("docs"))
+    return held.select("term_id", "rec_no", (first * F.pow(F.lit(growth), F.col("rec_no"))).cast("long").alias("room"), "docs")
+
+
 def negative_lists(inc: DataFrame, doc_map: DataFrame, n_docs: int) -> DataFrame:
     """(term, doc_id) of the absences of terms in more than half of the documents. There are at
     most twice the mean vocabulary of a document of such terms, so that their table is small."""

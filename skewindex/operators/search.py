@@ -95,9 +95,34 @@ def count_matches(index: Index, terms: list[str], mode: str | int = "all") -> Da
     return matching(index, terms, mode).agg(F.count("*").alias("n"))
 
 
+def search_batch_at_least(index: Index, log: DataFrame, least: int) -> DataFrame:
+    """(query_id, doc_id, matched) of documents with at least so many terms of a query, for a whole log."""
+    known = log.select("query_id", "term").distinct().join(index.lexicon.select("term", "term_id", "slot", "is_frequent"), "term")
+    rare = known.where("not is_frequent").join(index.lists.select("term_id", "docs"), "term_id").select("query_id", F.explode("docs").alias("doc_ord"))
+    frequent = known.where("is_frequent").select("query_id", "slot")
+    if index.kind == "static":
+        on = bits.decode_words(frequent.join(index.matrix, "slot").select("query_id", "w", "word"))
+    else:
+        on = _signature_bits(index, frequent).join(frequent, "slot")
+    both = rare.union(on.select("query_id", "doc_ord")).groupBy("query_id", "doc_ord").agg(F.count("*").alias("matched"))
+    return both.where(F.col("matched") >= least).join(index.doc_map, "doc_ord").select("query_id", "doc_id", "matched")
+
+
+def _signature_bits(index: Index, frequent: DataFrame) -> DataFrame:
+    """(doc_ord, slot) of set bits of the slots. One mask of them, as wide as a signature, removes
+    all others at the scan."""
+    mask = frequent.select(F.floor(F.col("slot") / 64).cast("int").alias("i"), bits.bit_of(F.col("slot")).alias("b")).groupBy("i").agg(F.bit_or("b").alias("m"))
+    masks = sorted((r.i, r.m) for r in mask.collect())
+    pairs = [F.struct(F.lit(i).alias("w"), F.col("sig")[i].bitwiseAND(F.lit(m)).alias("word")) for i, m in masks]
+    pairs = F.filter(F.array(*pairs).cast("array<struct<w:int,word:bigint>>"), lambda x: x["word"] != 0)
+    on = index.matrix.select("doc_ord", F.explode(pairs).alias("x")).select("doc_ord", "x.w", "x.word")
+    return bits.decode_words(on, out="slot").select("doc_ord", "slot")
+
+
 def search_batch(index: Index, log: DataFrame) -> DataFrame:
     """(query_id, doc_id) of queries that need all their terms: one pass over the tables for the
-    whole log (query_id, term), whose size is not limited."""
+    whole log (query_id, term), whose size is not limited. Signatures give up their bits of the terms
+    that the log names, and meet the log by equality of the slot."""
     wanted = log.select("query_id", "term").distinct()
     size = wanted.groupBy("query_id").agg(F.count("*").alias("of"))
     known = wanted.join(index.lexicon.select("term", "term_id", "slot", "is_frequent"), "term")
@@ -108,9 +133,10 @@ def search_batch(index: Index, log: DataFrame) -> DataFrame:
         whole = joint.join(per, "query_id").where("k = fk").select("query_id", "fk", "w", "word")
         bit_hits = bits.decode_words(whole).select("query_id", "doc_ord", F.col("fk").alias("k"))
     else:
-        slots = F.broadcast(known.where("is_frequent").groupBy("query_id").agg(F.collect_list("slot").alias("slots")))
-        test = F.expr("forall(slots, s -> getbit(sig[cast(s div 64 as int)], cast(s % 64 as int)) = 1)")
-        bit_hits = index.matrix.join(slots, test).select("query_id", "doc_ord", F.size("slots").cast("long").alias("k"))
+        frequent = known.where("is_frequent").select("query_id", "slot")
+        per = frequent.groupBy("query_id").agg(F.count("*").alias("fk"))
+        counted = _signature_bits(index, frequent).join(frequent, "slot").groupBy("query_id", "doc_ord").agg(F.count("*").alias("k"))
+        bit_hits = counted.join(per, "query_id").where("k = fk").select("query_id", "doc_ord", "k")
     hits_ = rare.groupBy("query_id", "doc_ord").agg(F.count("*").alias("k")).union(bit_hits.select("query_id", "doc_ord", "k"))
     full = hits_.groupBy("query_id", "doc_ord").agg(F.sum("k").alias("k")).join(size, "query_id").where("k = of")
     return full.join(index.doc_map, "doc_ord").select("query_id", "doc_id")
@@ -121,14 +147,14 @@ def fetch(docs: DataFrame, found: DataFrame) -> DataFrame:
 
 
 def explain_search(index: Index, terms: list[str]) -> DataFrame:
-    """Branch and observed rows per term: list rows, matrix rows."""
+    """Branch and observed rows per term: list rows, matrix rows. Only lists of the terms are read."""
     rows = lookup(index.lexicon, sorted(set(terms)))
     spark = index.lexicon.sparkSession
     shape = "term string, branch string, df long, rows_read long"
     if not rows:
         return spark.createDataFrame([], shape)
     base = spark.createDataFrame([(r.term, "bits" if r.is_frequent else "list", r.df, r.term_id, r.slot) for r in rows], "term string, branch string, df long, term_id long, slot long")
-    lists = index.lists.groupBy("term_id").agg(F.count("*").alias("a"))
+    lists = index.lists.where(F.col("term_id").isin(*[r.term_id for r in rows])).groupBy("term_id").agg(F.count("*").alias("a"))
     if index.kind == "static":
         bit_rows = index.matrix.groupBy("slot").agg(F.count("*").alias("b"))
         base = base.join(bit_rows, "slot", "left")
@@ -138,6 +164,27 @@ def explain_search(index: Index, terms: list[str]) -> DataFrame:
     return base.join(lists, "term_id", "left").select("term", "branch", "df", read.cast("long").alias("rows_read"))
 
 
+def observe(index: Index, terms: list[str], pointer: int = 4) -> DataFrame:
+    """What reading each term costs as stored: (term, branch, rows_read, bytes, files)."""
+    rows = lookup(index.lexicon, sorted(set(terms)))
+    parts = []
+    for r in rows:
+        if not r.is_frequent:
+            read, size = index.lists.where(F.col("term_id") == r.term_id), F.size("docs") * pointer
+        elif index.kind == "static":
+            read, size = index.matrix.where(F.col("slot") == r.slot), F.lit(8)
+        else:
+            read, size = index.matrix, F.size("sig") * 8
+        parts.append(
+            read.select(size.alias("b"), F.input_file_name().alias("f")).agg(
+                F.lit(r.term).alias("term"), F.lit("bits" if r.is_frequent else "list").alias("branch"), F.count("*").alias("rows_read"),
+                F.coalesce(F.sum("b"), F.lit(0)).cast("long").alias("bytes"), F.count_distinct("f").alias("files"),
+            )
+        )
+    empty = index.lexicon.sparkSession.createDataFrame([], "term string, branch string, rows_read long, bytes long, files long")
+    return reduce(DataFrame.union, parts, empty)
+
+
 def scan_search(docs: DataFrame, terms: list[str], mode: str = "all") -> DataFrame:
     """No index: reads every text."""
     held = words(F.col("text"))

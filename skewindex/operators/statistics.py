@@ -99,6 +99,30 @@ def frequent_candidates(inc: DataFrame, k: int) -> DataFrame:
     return inc.sparkSession.sql(f"SELECT x.item AS term, x.count AS df FROM (SELECT explode(approx_top_k(term, {int(k)}, {max(10_000, 10 * int(k))})) AS x FROM _inc_sketch)")
 
 
+def count_min(inc: DataFrame, depth: int = 4, width: int = 4096) -> DataFrame:
+    """A count-min sketch of document frequencies: (line, spot, n). Each line is a digest of its own; the table has depth * width
+    rows whatever the vocabulary, and sketches of parts add up."""
+    return spots(inc.select("term"), depth, width).groupBy("line", "spot").agg(F.count("*").alias("n"))
+
+
+def spots(terms: DataFrame, depth: int, width: int) -> DataFrame:
+    """(term, line, spot): where a term counts in each line, by 28 bits of its digest."""
+    at = [F.struct(F.lit(i).alias("line"), (F.conv(F.substring(F.md5("term"), 1 + 7 * i, 7), 16, 10).cast("long") % width).alias("spot")) for i in range(depth)]
+    return terms.select("term", F.explode(F.array(*at)).alias("x")).select("term", "x.line", "x.spot")
+
+
+def count_min_estimate(sketch: DataFrame, terms: DataFrame, depth: int = 4, width: int = 4096) -> DataFrame:
+    """(term, estimate): never below the frequency."""
+    held = spots(terms.select("term"), depth, width).join(F.broadcast(sketch), ["line", "spot"], "left")
+    return held.groupBy("term").agg(F.min(F.coalesce("n", F.lit(0))).alias("estimate"))
+
+
+def compare_curves(full: DataFrame, sample: DataFrame) -> DataFrame:
+    """Two binned curves side by side: (bin, full, sample, gap) of mean log frequencies."""
+    a, b = (x.select("bin", F.col("mean_ln_freq").alias(n)) for x, n in ((full, "full"), (sample, "sample")))
+    return a.join(b, "bin", "full_outer").withColumn("gap", F.col("full") - F.col("sample"))
+
+
 def noise_by_rank(counts: DataFrame, n: int = 128) -> DataFrame:
     """The n words of most occurrences."""
     return counts.orderBy(F.desc("tf"), "term").limit(n).select("term", "tf", "df")

@@ -67,11 +67,13 @@ def reorganize(index: ix.Index, ranked: DataFrame, r: int) -> ix.Index:
         n = max(1, -(-width // 64))
         sig = F.expr(f"transform(sequence(0, {n - 1}), k -> (coalesce(get(sig, k), 0L) & ~clear[k]) | coalesce(get(put, k), 0L))")
         matrix = index.matrix.crossJoin(F.broadcast(clear)).join(put, "doc_ord", "left").select("doc_ord", "epoch", sig.alias("sig"))
-    return replace(index, r=width, lexicon=lexicon.drop("was", "old_slot").select(*index.lexicon.columns), lists=save(lists), matrix=save(matrix))
+    lists = save(lists)
+    tails = None if index.tails is None else save(lists.groupBy("term_id").agg(F.sum("n").alias("total")))
+    return replace(index, r=width, lexicon=lexicon.drop("was", "old_slot").select(*index.lexicon.columns), lists=lists, matrix=save(matrix), tails=tails)
 
 
 TABLES = ("lexicon", "doc_map", "lists", "matrix")
-MANIFEST = "kind string, n_docs long, r long, record int"
+MANIFEST = "kind string, n_docs long, r long, record int, n_terms long, kept array<string>"
 
 
 def store(index: ix.Index, path: str) -> None:
@@ -81,13 +83,16 @@ def store(index: ix.Index, path: str) -> None:
     key = "slot" if index.kind == "static" else "doc_ord"
     for name, df, by in (("lists", index.lists, "term_id"), ("matrix", index.matrix, key)):
         df.repartitionByRange(by).sortWithinPartitions(by).write.mode("overwrite").parquet(f"{path}/{name}")
-    row = [(index.kind, index.n_docs, index.r, index.record)]
+    kept = [name for name in ("tails", "noise") if getattr(index, name) is not None]
+    for name in kept:
+        getattr(index, name).write.mode("overwrite").parquet(f"{path}/{name}")
+    row = [(index.kind, index.n_docs, index.r, index.record, index.n_terms, kept)]
     index.lexicon.sparkSession.createDataFrame(row, MANIFEST).coalesce(1).write.mode("overwrite").parquet(f"{path}/manifest")
 
 
 def restore(spark: SparkSession, path: str) -> ix.Index:
     m = spark.read.schema(MANIFEST).parquet(f"{path}/manifest").first()
-    return ix.Index(m.kind, m.n_docs, m.r, *(spark.read.parquet(f"{path}/{name}") for name in TABLES), m.record)
+    return ix.Index(m.kind, m.n_docs, m.r, *(spark.read.parquet(f"{path}/{name}") for name in TABLES), m.record, m.n_terms, **{name: spark.read.parquet(f"{path}/{name}") for name in m.kept})
 
 
 def chain_access(tails: DataFrame) -> DataFrame:

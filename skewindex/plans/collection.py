@@ -57,7 +57,7 @@ class Collection:
         key = (self.spark.sparkContext.applicationId, self.sf_dir, self.unit, self.noise_size, kind, r)
         if key not in _indexes:
             build = build_static if kind == "static" else build_dynamic
-            _indexes[key] = build(self.inc(), self.docs(), self.freq(), r)
+            _indexes[key] = build(self.inc(), self.docs(), self.freq(), r, noise=self.noise())
         return _indexes[key]
 
     def terms(self, *ranks: int) -> list[str]:

@@ -769,4 +769,4 @@ _hybrid("basket_supplier_hybrid", "lineitem", "l_orderkey", "l_suppkey", "lineit
 _hybrid("user_event_hybrid", "events", "user_id", "event_type", "events")
 _hybrid("part_name_hybrid", "part", "p_partkey", "word", "(SELECT p_partkey, unnest(string_split(p_name, ' ')) AS word FROM part)")
 
-from skewindex.plans import relational, upkeep  # noqa: E402,F401  (register more queries)
+from skewindex.plans import extras, relational, upkeep  # noqa: E402,F401  (register more queries)

@@ -13,7 +13,7 @@ from skewindex.operators import advisor, search, statistics
 from skewindex.operators import index as ix
 from skewindex.params import MAGNETIC
 from skewindex.plans.collection import Collection
-from skewindex.plans.registry import FREQ, hits_sql, query
+from skewindex.plans.registry import FREQ, INC, hits_sql, query
 from skewindex.session import shared_dir
 from skewindex.sources import tables
 from skewindex.streaming import insertion, state
@@ -32,16 +32,34 @@ def _name() -> str:
 @query("stream_insert", "SELECT doc_id FROM hits GROUP BY doc_id HAVING count(*) = 3", hits_sql("1,2,1000"))
 def _(spark, d):
     """Builds on the first half and streams the rest in as files."""
+    c, index = _streamed(spark, d)
+    return search.search(index, c.terms(1, 2, 1000))
+
+
+def _streamed(spark, d):
     c = Collection(spark, d)
     n = c.n()
     early, late = c.docs().where(F.col("doc_id") < n // 2), c.docs().where(F.col("doc_id") >= n // 2)
     folder = f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
     late.repartitionByRange(3, "doc_id").write.parquet(f"{folder}/in")
     noise = tuple(r.term for r in c.noise().select("term").collect())  # 128 words
-    index = ix.build_dynamic(incidence_from_text(early, drop=noise), early, c.freq(), c.search_cut())
-    inserter = insertion.Inserter(index)
+    inc = incidence_from_text(early, drop=noise)
+    ranked = statistics.rank_terms(statistics.document_frequency(inc).withColumn("tf", F.col("df")))
+    index = ix.build_dynamic(inc, early, ranked, c.search_cut(), noise=c.noise())
+    inserter = insertion.Inserter(index, f"{folder}/kept")
     insertion.insert_stream(insertion.file_stream(spark, f"{folder}/in", c.docs().schema, 2), inserter, f"{folder}/state")
-    return search.search(inserter.index, c.terms(1, 2, 1000))
+    return c, insertion.Inserter(index, f"{folder}/kept").index  # as read back from the commits
+
+
+@query("stream_equals_rebuild", "SELECT term, count(*) AS n, sum(doc_id)::BIGINT AS docs FROM inc GROUP BY term", INC)
+def _(spark, d):
+    """Every term and document of an index that grew by a stream, from its lists and its signatures."""
+    _, index = _streamed(spark, d)
+    listed = index.lists.select("term_id", F.explode("docs").alias("doc_ord")).join(index.lexicon.select("term", "term_id"), "term_id")
+    words = index.matrix.select("doc_ord", F.posexplode("sig").alias("w", "word"))
+    on = bits.decode_words(words.where("word <> 0"), out="slot").join(index.lexicon.where("is_frequent").select("term", "slot"), "slot")
+    every = listed.select("term", "doc_ord").union(on.select("term", "doc_ord")).join(index.doc_map, "doc_ord")
+    return every.groupBy("term").agg(F.count("*").alias("n"), F.sum("doc_id").alias("docs"))
 
 
 @query("stream_tumbling", "SELECT date_trunc('day', ts) AS start, event_type AS term, count(*) AS n FROM events GROUP BY ALL")

@@ -2,24 +2,49 @@
 
 from __future__ import annotations
 
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from skewindex.functions.text import incidence_from_text
-from skewindex.operators.index import Index, insert_documents
+from skewindex.operators.index import APPENDED, Index, insert_documents, joined
 
+COMMIT = "batch_id long, path string, n_docs long, n_terms long"
 
-class Inserter:
-    """foreachBatch target that appends micro-batches; a batch id seen before changes nothing."""
 
-    def __init__(self, index: Index):
-        self.index, self.done = index, set()
+class Inserter:
+    """foreachBatch target that appends micro-batches; a batch id seen before changes nothing.
+
+    With a folder (shared by all machines) a batch's rows go to a folder of its own, and its commit is written last: an
+    Inserter made anew on the same first index and folder goes on after the last commit, and a batch that
+    ended without one is written again."""
+
+    def __init__(self, index: Index, folder: str | None = None):
+        self.index, self.folder, self.done = index, folder, set()
+        spark = index.lexicon.sparkSession
+        for row in sorted(self._commits(spark), key=lambda r: r.batch_id):
+            delta = {name: spark.read.schema(getattr(index, name).schema).parquet(f"{row.path}/{name}") for name in APPENDED}
+            self.index = joined(self.index, delta, row.n_docs, row.n_terms)
+            self.done.add(row.batch_id)
+
+    def _commits(self, spark: SparkSession) -> list:
+        """One row per batch."""
+        if not self.folder:
+            return []
+        try:
+            return spark.read.schema(COMMIT).parquet(f"{self.folder}/commits").collect()
+        except AnalysisException:  # the folder does not exist yet
+            return []
 
     def __call__(self, batch: DataFrame, batch_id: int) -> None:
         if batch_id in self.done:
             return
-        docs = batch.dropDuplicates(["doc_id"]).join(self.index.doc_map, "doc_id", "left_anti")
-        self.index = insert_documents(self.index, incidence_from_text(docs), docs, batch_id + 1)
+        before, path = self.index, f"{self.folder}/batch-{batch_id}" if self.folder else None
+        docs = batch.dropDuplicates(["doc_id"]).join(before.doc_map, "doc_id", "left_anti")
+        self.index = insert_documents(before, incidence_from_text(docs), docs, batch_id + 1, path)
+        if path:
+            row = [(batch_id, path, self.index.n_docs - before.n_docs, self.index.n_terms - before.n_terms)]
+            before.lexicon.sparkSession.createDataFrame(row, COMMIT).coalesce(1).write.mode("append").parquet(f"{self.folder}/commits")
         self.done.add(batch_id)
 
 
