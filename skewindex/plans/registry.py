@@ -137,7 +137,13 @@ def _(spark, d):
     return dedupe.dedupe_exact(tables.load(spark, d, "documents"))
 
 
-@query("dedupe_near")
+_NEAR = r"""w AS (SELECT doc_id, text, regexp_extract_all(lower(text), '\p{L}+') AS w FROM documents),
+sh AS (SELECT DISTINCT doc_id, unnest(CASE WHEN len(w) < 5 THEN [array_to_string(w, ' ')] ELSE list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' ')) END) AS g FROM w WHERE len(w) > 0),
+size AS (SELECT doc_id, count(*) AS n FROM sh GROUP BY doc_id),
+near AS (SELECT DISTINCT b AS doc_id FROM (SELECT x.doc_id AS a, y.doc_id AS b, count(*) AS c FROM sh x JOIN sh y ON x.g = y.g AND x.doc_id < y.doc_id GROUP BY ALL) JOIN size p ON p.doc_id = a JOIN size q ON q.doc_id = b WHERE c >= 0.8 * (p.n + q.n - c))"""
+
+
+@query("dedupe_near", "SELECT min(doc_id) AS doc_id FROM documents GROUP BY text HAVING min(doc_id) NOT IN (SELECT doc_id FROM near)", _NEAR)
 def _(spark, d):
     return dedupe.dedupe_near(tables.load(spark, d, "documents", spread=True))
 
@@ -363,7 +369,10 @@ def _(spark, d):
     return cutoff.sweep(c.spec(), c.n(), MAGNETIC, _grid(spark), _SWEEP)
 
 
-@query("advisor_choice")
+_SCORE = " + ".join(f"{n} / avg({n}) OVER ()" for n in _SWEEP)
+
+
+@query("advisor_choice", f"SELECT r, round({_SCORE}, 9) AS score, {', '.join(_SWEEP)} FROM ({ORACLES['sweep_dynamic'].removeprefix(f'WITH {SPEC} ')}) ORDER BY score, r LIMIT 1", SPEC)
 def _(spark, d):
     c = Collection(spark, d)
     return cutoff.choose(cutoff.sweep(c.spec(), c.n(), MAGNETIC, _grid(spark), _SWEEP), dict.fromkeys(_SWEEP, 1.0))
