@@ -40,11 +40,18 @@ def save(df: DataFrame) -> DataFrame:
 
 
 def block_bytes(total: int) -> int:
-    """Text per block. It grows with the square root of the corpus, so that the number of
-    (block, shard) pieces of a round trip grows in proportion to the corpus, not faster."""
+    """Text per block: 8 MB up to a corpus of 64 GB, and beyond it as the square root of the corpus
+    (32 MB at 1 TB, 316 MB at 100 TB). See shard_count."""
     return max(8_000_000, int((total * 1000) ** 0.5))
 
 
+def shard_count(total: int, least: int) -> int:
+    """Shards of a round trip, each for at least `least` bytes of text. Blocks and shards both take text as the
+    square root of a corpus beyond 64 GB, so that the number of (block, shard) pieces, which is the
+    product of their numbers, grows in proportion to the corpus there. Below, both are of fixed size."""
+    return total * 8_000_000 // (least * block_bytes(total)) + 1
+
+
 def block_of(doc_id: Column, blocks: int) -> Column:
     return F.pmod(F.xxhash64(doc_id), F.lit(blocks)).cast("int")
 

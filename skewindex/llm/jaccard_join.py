@@ -44,6 +44,7 @@ from skewindex.llm.common import (
     mixed,
     partitions,
     save,
+    shard_count,
     squeeze,
     unsqueeze,
     with_representatives,
@@ -261,7 +262,7 @@ def jaccard_groups(docs: DataFrame, k: int = 5, num: int = 8, den: int = 10) ->
     ids = narrow.groupBy("doc_id").agg(F.min("fp").alias("fp"))
     copies = save(with_representatives(ids))
     size = block_bytes(total)
-    blocks, shards = total // size + 1, total // 6_000_000 + 1
+    blocks, shards = total // size + 1, shard_count(total, 6_000_000)
     chosen = copies.where("doc_id = rep").select("doc_id", F.lit(None).cast("string").alias("text"), "fp", F.lit(True).alias("chosen"))
     dealt = (
         base.select("doc_id", "text", "fp", F.lit(False).alias("chosen"))

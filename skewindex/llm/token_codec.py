@@ -32,9 +32,9 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from skewindex.llm.common import block_bytes, partitions, squeeze, unsqueeze
+from skewindex.llm.common import block_bytes, partitions, shard_count, squeeze, unsqueeze
 
-PIECE_WORDS = 30_000  # distinct words that a shard should get from the whole corpus, roughly
+PIECE_WORDS = 30_000  # distinct words that a shard gets at least from the whole corpus, roughly
 
 
 @lru_cache(maxsize=4)
@@ -247,7 +247,7 @@ def encode_documents(docs: DataFrame, path: str, pattern: str, finish=None) -> D
     finish = finish or Ids()
     parts = partitions(docs.sparkSession)
     total = docs.agg(F.sum(F.octet_length("text").cast("long"))).first()[0] or 0
-    shards = total // 50 // PIECE_WORDS + 1
+    shards = shard_count(total, 50 * PIECE_WORDS)
     split = (
         docs.select(F.col("doc_id").cast("long"), "text")
         .mapInPandas(_split(pattern, block_bytes(total)), "block long, data binary")

@@ -1,4 +1,8 @@
+import math
+import re
+
 import numpy as np
+import xxhash
 from pyspark.sql import functions as F
 
 from skewindex.llm import toxicity as tx
@@ -39,3 +43,35 @@ def test_edges(spark):
     none = tx.train(docs, labels.limit(0), CATEGORIES)
     assert all(r.p_toxic < 0.01 for r in tx.probabilities(docs, none, list(CATEGORIES)).collect())
     assert tx.probabilities(docs.limit(0), models, list(CATEGORIES)).collect() == []
+
+
+def test_probabilities_equal_brute_force(spark):
+    """Each document by itself: every word and beginning looked up, the chain followed by hand."""
+    docs, labels = (spark.read.parquet(f"/root/testdata/sf0.001/{t}.parquet") for t in ("documents", "labels"))
+    models = tx.train(docs, labels, CATEGORIES)
+    for r in tx.probabilities(docs, models, list(CATEGORIES)).collect():
+        present = set()
+        for word in re.findall(r"\w+", (r.text or "").lower()):
+            for part in [word] + ["^" + word[:n] for n in (3, 4, 5, 6) if len(word) >= n]:
+                present.add(xxhash.xxh3_64_intdigest(part.encode()) % tx.SPACE)
+        before = []
+        for model, said in zip(models, (r.p_low_quality, r.p_toxic), strict=True):
+            raw = model.bias + sum(w for b, w in zip(model.buckets, model.weights, strict=True) if b in present) + sum(c * p for c, p in zip(model.chained, before, strict=True))
+            before.append(1 / (1 + math.exp(-raw)))
+            assert math.isclose(said, before[-1], rel_tol=1e-6, abs_tol=1e-9)
+
+
+def test_the_fit_is_the_optimum():
+    """The loss of the fitted weights against that of Newton's method on the same selected features."""
+    rng = np.random.default_rng(3)
+    rows = [np.unique(rng.integers(0, 40, 8)).astype(np.int32) for _ in range(400)]
+    y = np.array([float((3 in r) ^ (rng.random() < 0.2)) for r in rows])
+    model = tx.fit_linear(rows, np.zeros((400, 0)), y)
+    x = np.array([[*(float(b in r) for b in model.buckets), 1.0] for r in rows])
+    ridge = np.append(np.full(len(model.buckets), 0.3), 0.0)
+    loss = lambda w: np.logaddexp(0, x @ w).sum() - y @ (x @ w) + (ridge * w * w).sum() / 2
+    w = np.zeros(x.shape[1])
+    for _ in range(30):
+        p = 1 / (1 + np.exp(-x @ w))
+        w -= np.linalg.solve(x.T * (p * (1 - p)) @ x + np.diag(ridge + 1e-9), x.T @ (p - y) + ridge * w)
+    assert loss(np.append(model.weights, model.bias)) <= loss(w) * 1.001
