@@ -8,8 +8,9 @@ A passage is a run of `width` words or more that occurs twice, in one text or in
    twenty is retained).
 2. Suffixes whose gram occurs once in the corpus cannot belong to a repeat and go.
 3. Each suffix left is extended to the left and to the right: it stands for the windows of
-   `width` words that selected it. The windows are sorted by the digest of their words, and
-   equal neighbours are a repeat; a longer passage is a run of consecutive windows.
+   `width` words that selected it. The windows are sorted by a 96-bit digest of their words, and
+   equal neighbours are a repeat; a longer passage is a run of consecutive windows. (Among 10^12
+   distinct windows no two digests are expected to be equal.)
 4. Windows with an equal one earlier in the order (doc_id, position) are merged to maximal
    spans. Grams that a great many texts share take a pre-aggregated path instead of the sort.
 
@@ -57,6 +58,11 @@ def run_hashes(h: np.ndarray, k: int) -> np.ndarray:
         level = mixed(level[:-half] * _C + level[half:])
 
 
+def more_bits(h: np.ndarray, k: int) -> np.ndarray:
+    """32 further bits of every run's digest, from other mixtures of its words."""
+    return (run_hashes(mixed(h ^ _C), k) >> np.uint64(32)).astype(np.uint32).view(np.int32)
+
+
 def minimisers(h: np.ndarray, width: int, gram: int) -> tuple[np.ndarray, np.ndarray]:
     """The grams' hashes, and for every window of `width` words the position it selects."""
     g = run_hashes(h, gram)
@@ -99,10 +105,10 @@ def _windows(width: int, gram: int):
                 _, chosen = minimisers(h, width, gram)
                 at, hot = np.asarray(at), np.asarray(hot, bool)
                 kept = np.flatnonzero(np.isin(chosen, at))
-                digest = run_hashes(h, width)[kept].view(np.int64)
+                digest, more = run_hashes(h, width)[kept].view(np.int64), more_bits(h, width)[kept]
                 out.append(
                     pd.DataFrame(
-                        {"window": digest, "doc_id": doc_id, "pos": kept.astype(np.int32), "hot": np.isin(chosen[kept], at[hot])}
+                        {"window": digest, "more": more, "doc_id": doc_id, "pos": kept.astype(np.int32), "hot": np.isin(chosen[kept], at[hot])}
                     )
                 )
             if out:
@@ -112,19 +118,19 @@ def _windows(width: int, gram: int):
 
 
 def _neighbours(batches):
-    """Of windows sorted by (window, doc_id, pos): those equal to the one before, with the first
+    """Of windows sorted by (window, more, doc_id, pos): those equal to the one before, with the first
     document of their run. The head of the last run passes from batch to batch. A row equal to
     its run's head in all three is the head again (a repeated row), not a repeat."""
-    window, head = None, (0, 0)
+    last, head = None, (0, 0)
     for pdf in batches:
         if not len(pdf):
             continue
-        w, docs, pos = pdf.window.to_numpy(), pdf.doc_id.to_numpy(), pdf.pos.to_numpy()
-        start = np.append(window is None or w[0] != window, w[1:] != w[:-1])
+        w, more, docs, pos = (pdf[c].to_numpy() for c in ("window", "more", "doc_id", "pos"))
+        start = np.append((w[0], more[0]) != last, (w[1:] != w[:-1]) | (more[1:] != more[:-1]))
         run = np.cumsum(start)
         first = np.append(head[0], docs[start])[run]
         first_pos = np.append(head[1], pos[start])[run]
-        window, head = w[-1], (first[-1], first_pos[-1])
+        last, head = (w[-1], more[-1]), (first[-1], first_pos[-1])
         keep = (docs != first) | (pos != first_pos)
         yield pd.DataFrame({"doc_id": docs[keep], "pos": pos[keep], "first_doc_id": first[keep]})
 
@@ -188,20 +194,20 @@ def repeated_spans(docs: DataFrame, width: int = 50, gram: int = GRAM, hot: int
         (_based(docs) if based is None else based)
         .join(retained, "doc_id")
         .where("fp = rep_fp")
-        .mapInPandas(_windows(width, gram), "window long, doc_id long, pos int, hot boolean")
+        .mapInPandas(_windows(width, gram), "window long, more int, doc_id long, pos int, hot boolean")
     )
     found = (
         windows.where("not hot")
         .repartition(parts, "window")
-        .sortWithinPartitions("window", "doc_id", "pos")
-        .select("window", "doc_id", "pos")
+        .sortWithinPartitions("window", "more", "doc_id", "pos")
+        .select("window", "more", "doc_id", "pos")
         .mapInPandas(_neighbours, "doc_id long, pos int, first_doc_id long")
     )
     if not counts.where(F.col("c") > hot).isEmpty():
         crowd = windows.where("hot")
-        first = crowd.groupBy("window").agg(F.min(F.struct("doc_id", "pos")).alias("first"))
+        first = crowd.groupBy("window", "more").agg(F.min(F.struct("doc_id", "pos")).alias("first"))
         found = found.union(
-            crowd.join(first, "window")
+            crowd.join(first, ["window", "more"])
             .where("doc_id <> first.doc_id or pos <> first.pos")
             .select("doc_id", "pos", "first.doc_id")
         )

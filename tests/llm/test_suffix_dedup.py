@@ -77,3 +77,21 @@ def test_run_hashes_depend_on_the_run_only():
         assert len(got) == 595 - k + 1
         assert got[295] == sd.run_hashes(h[:k], k)[0]
     assert len(sd.run_hashes(h, 301)) == 0
+
+
+def test_equal_64_bits_are_no_repeat():
+    """Windows that share the first 64 bits of their digest are told apart by the others."""
+    import pandas as pd
+
+    rows = [(5, 1, 1, 0), (5, 1, 2, 0), (5, 2, 3, 0), (5, 2, 3, 9), (6, 2, 4, 0)]
+    frame = pd.DataFrame(rows, columns=["window", "more", "doc_id", "pos"])
+    for cut in range(6):  # wherever a batch ends
+        got = pd.concat(sd._neighbours([frame[:cut], frame[cut:]]))
+        assert [tuple(x) for x in got[["doc_id", "pos", "first_doc_id"]].to_numpy().tolist()] == [(2, 0, 1), (3, 9, 3)]
+
+
+def test_further_bits_are_independent():
+    h = np.random.default_rng(1).integers(0, 2**63, 20_000).astype(np.uint64)
+    more = sd.more_bits(h, 50).astype(np.int64) & 0xFFFF
+    main = (sd.run_hashes(h, 50) & np.uint64(0xFFFF)).astype(np.int64)
+    assert abs(np.corrcoef(more, main)[0, 1]) < 0.03 and len(np.unique(sd.more_bits(h, 50))) > 19_900
