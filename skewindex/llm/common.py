@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import tempfile
 import uuid
 
 import numpy as np
+import pyarrow as pa
 import xxhash
 import zstandard
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -15,6 +18,14 @@ WORD = r"[^\x20\x09-\x0D]+"  # maximal runs without ASCII white space
 _own: dict[str, str] = {}
 
 
+def release() -> None:
+    """Gives memory that earlier work of this process has freed back to the machine: Python workers
+    are used again by later stages."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # another C library
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
@@ -67,7 +78,7 @@ def with_representatives(ids: DataFrame) -> DataFrame:
 class WordHashes(dict):
     """64-bit hash of a word, remembered for a bounded number of words."""
 
-    LIMIT = 400_000
+    LIMIT = 250_000
 
     def __missing__(self, word: bytes) -> int:
         if len(self) > self.LIMIT:

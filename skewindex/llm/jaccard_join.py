@@ -43,6 +43,7 @@ from skewindex.llm.common import (
     gram_hashes,
     mixed,
     partitions,
+    release,
     save,
     shard_count,
     squeeze,
@@ -95,6 +96,7 @@ def _edges(keys: np.ndarray, shards: int) -> np.ndarray:
 
 def _send(k: int, shards: int):
     def send(pdf: pd.DataFrame) -> pd.DataFrame:
+        release()
         keys, counts = _counted(_block_sets(pdf, k))
         at = _edges(keys, shards)
         rows = [
@@ -122,6 +124,7 @@ def _answer(pdf: pd.DataFrame) -> pd.DataFrame:
 
 def _order(k: int, num: int, den: int):
     def order(pdf: pd.DataFrame, answers: pd.DataFrame) -> pd.DataFrame:
+        release()
         sets = _block_sets(pdf, k) if len(pdf) else []
         keys, _ = _counted(sets)
         parts = [unsqueeze(x, np.uint8) for x in answers.sort_values("shard")["scale"]]

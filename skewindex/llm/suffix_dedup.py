@@ -31,10 +31,11 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from skewindex.llm.common import WordHashes, mixed, partitions, save, with_representatives
+from skewindex.llm.common import WordHashes, mixed, partitions, release, save, with_representatives
 
 GRAM = 8
 HOT = 200_000  # occurrences from which a gram's windows are pre-aggregated
+BATCH = 100_000  # windows that are handed on at a time
 SPANS = "array<struct<start:int,stop:int,first_doc_id:bigint>>"
 _WORD = re.compile(r"[^\x20\x09-\x0D]+")
 _C = np.uint64(0xD6E8FEB86659FD93)
@@ -79,6 +80,7 @@ def _words(text: str) -> list[bytes]:
 
 def _seeds(width: int, gram: int):
     def seeds(batches):
+        release()
         hashes = WordHashes()
         for pdf in batches:
             rows = []
@@ -96,23 +98,29 @@ def _seeds(width: int, gram: int):
 def _windows(width: int, gram: int):
     """The windows of the retained suffixes `at` of each text."""
 
+    def frame(out: list[tuple]) -> pd.DataFrame:
+        sizes = [len(x[1]) for x in out]
+        columns = dict(zip(("window", "more", "pos", "hot"), map(np.concatenate, zip(*(x[1:] for x in out), strict=True)), strict=True))
+        return pd.DataFrame(columns | {"doc_id": np.repeat([x[0] for x in out], sizes)})[["window", "more", "doc_id", "pos", "hot"]]
+
     def windows(batches):
+        release()
         hashes = WordHashes()
         for pdf in batches:
-            out = []
+            out, held = [], 0
             for doc_id, text, at, hot in zip(pdf.doc_id, pdf.text, pdf["at"], pdf.hot, strict=True):
                 h = hashes.of(_words(text))
                 _, chosen = minimisers(h, width, gram)
                 at, hot = np.asarray(at), np.asarray(hot, bool)
                 kept = np.flatnonzero(np.isin(chosen, at))
                 digest, more = run_hashes(h, width)[kept].view(np.int64), more_bits(h, width)[kept]
-                out.append(
-                    pd.DataFrame(
-                        {"window": digest, "more": more, "doc_id": doc_id, "pos": kept.astype(np.int32), "hot": np.isin(chosen[kept], at[hot])}
-                    )
-                )
+                out.append((doc_id, digest, more, kept.astype(np.int32), np.isin(chosen[kept], at[hot])))
+                held += len(kept)
+                if held >= BATCH:
+                    yield frame(out)
+                    out, held = [], 0
             if out:
-                yield pd.concat(out, ignore_index=True)
+                yield frame(out)
 
     return windows
 
@@ -238,6 +246,7 @@ def without_repeats(docs: DataFrame, width: int = 50, gram: int = GRAM, hot: int
     spans = repeated_spans(docs, width, gram, hot, based).select("doc_id", F.col("fp").alias("span_fp"), "spans")
 
     def cut(batches):
+        release()
         for pdf in batches:
             pdf["text"] = [_cut(t, s) if s is not None else t for t, s in zip(pdf.text, pdf.spans, strict=True)]
             yield pdf[["doc_id", "text", "rest", "spans"]]

@@ -32,7 +32,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from skewindex.llm.common import block_bytes, partitions, shard_count, squeeze, unsqueeze
+from skewindex.llm.common import block_bytes, partitions, release, shard_count, squeeze, unsqueeze
 
 PIECE_WORDS = 30_000  # distinct words that a shard gets at least from the whole corpus, roughly
 
@@ -112,6 +112,7 @@ def _split(pattern: str, limit: int):
         )
 
     def split(batches):
+        release()
         number = TaskContext.get().partitionId() << 32
         texts, ids, size = [], [], 0
         for pdf in batches:
@@ -180,6 +181,7 @@ def _gather(flat: np.ndarray, start: np.ndarray, size: np.ndarray) -> np.ndarray
 
 def _reassemble(shards: int, finish):
     def reassemble(blocks: pd.DataFrame, pieces: pd.DataFrame) -> pd.DataFrame:
+        release()
         rows = []
         for block in blocks.itertuples():
             ids, nulls, counts, codes, words = _parted(block.data)
