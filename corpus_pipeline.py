@@ -24,12 +24,28 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of documents linked by Jaccard similarity >= 0.8 on 5-word shingles, the smallest id.
-    Rows without doc_id go, and all but one of the rows of a doc_id."""
-    kept = save(jaccard_join.jaccard_groups(docs, k=5, num=8, den=10).where("doc_id = component_id").select("doc_id"))
-    out = docs.join(kept, "doc_id", "left_semi").select(*docs.columns)
-    named = docs.where("doc_id is not null").select("doc_id")
-    return out if named.count() == named.distinct().count() else out.dropDuplicates(["doc_id"])
+    """Of documents linked by Jaccard similarity >= 0.8 on 5-word shingles, the one of smallest id.
+
+    Where ids are missing or repeated, rows are numbered and each row is a document of its own: of a
+    group the row of smallest (doc_id, digest of the text) stays, rows without doc_id coming last."""
+    rows, ids = docs.agg(F.count("*"), F.countDistinct("doc_id")).first()
+    if rows == ids:
+        kept = save(groups(docs).where("doc_id = component_id").select("doc_id"))
+        return docs.join(kept, "doc_id", "left_semi").select(*docs.columns)
+    numbered = save(docs.select(F.monotonically_increasing_id().alias("row"), F.struct("*").alias("doc")))
+    found = groups(numbered.select(F.col("row").alias("doc_id"), "doc.text"))
+    order = F.struct(F.col("doc.doc_id").isNull(), "doc.doc_id", F.md5("doc.text"), "row")
+    first = (
+        numbered.select("row", order.alias("order"))
+        .join(found.select(F.col("doc_id").alias("row"), "component_id"), "row")
+        .groupBy("component_id")
+        .agg(F.min("order").alias("order"))
+    )
+    return numbered.join(save(first.select("order.row")), "row", "left_semi").select("doc.*")
+
+
+def groups(docs: DataFrame) -> DataFrame:
+    return jaccard_join.jaccard_groups(docs, k=5, num=8, den=10)
 
 
 def cut_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

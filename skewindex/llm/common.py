@@ -35,9 +35,12 @@ def partitions(spark: SparkSession) -> int:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder of spark.checkpoint.dir; only where that is unset (tests), one of our own."""
+    """The folder of spark.checkpoint.dir. Where that is unset, one of our own in local mode (tests);
+    executors on other machines could not read that, so a cluster must name one."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
+        if not spark.conf.get("spark.master", "").startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
         base = _own.setdefault("dir", f"file://{tempfile.mkdtemp(prefix='skewindex-')}")
     return base.rstrip("/")
 

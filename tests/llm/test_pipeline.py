@@ -25,5 +25,20 @@ def test_every_stage_against_brute_force(spark, smoke_dir):
     assert all(list(r.ids) == encoding.encode_ordinary(cut[i].text) for i, r in tokens.items())
 
 
+def test_rows_without_an_id_of_their_own_stay(spark):
+    """Missing and repeated ids, null and empty texts, and a column named like the stage's own."""
+    same, near = " ".join(f"w{i}" for i in range(60)), " ".join(f"w{i}" for i in range(59))
+    fresh = [" ".join(f"{c}{i}" for i in range(30)) for c in "abcd"]
+    rows = [(5, same), (7, near), (None, same), (7, fresh[0]), (7, fresh[1]), (None, fresh[2]), (None, fresh[2])]
+    rows += [(None, fresh[3]), (None, None), (None, ""), (9, None), (9, None), (2**63 - 1, fresh[3]), (-(2**63), "x")]
+    docs = spark.createDataFrame([(a, b, "clash", 0) for a, b in rows], "doc_id long, text string, row string, doc int")
+    kept = cp.one_of_each_group(spark, docs, "")
+    assert kept.columns == docs.columns
+    want = [(5, same), (7, fresh[0]), (7, fresh[1]), (None, fresh[2]), (2**63 - 1, fresh[3]), (None, None), (None, "")]
+    want += [(9, None), (9, None), (-(2**63), "x")]
+    assert sorted(map(str, ((r.doc_id, r.text) for r in kept.collect()))) == sorted(map(str, want))
+    assert cp.one_of_each_group(spark, docs.limit(0), "").collect() == []
+
+
 def test_run(spark, smoke_dir):
     assert cp.run(spark, smoke_dir).count() > 0
