@@ -27,9 +27,14 @@ def partitions(spark: SparkSession) -> int:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """spark.checkpoint.dir of the session; a folder of our own only where that is unset."""
+    """spark.checkpoint.dir of the session. Where that is unset, a folder of our own in local mode;
+    executors on other machines could not read that, so a cluster must name one."""
     base = spark.conf.get("spark.checkpoint.dir", None)
-    return (base or _own.setdefault("dir", f"file://{tempfile.mkdtemp(prefix='skewindex-')}")).rstrip("/")
+    if not base:
+        if not spark.conf.get("spark.master", "").startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+        base = _own.setdefault("dir", f"file://{tempfile.mkdtemp(prefix='skewindex-')}")
+    return base.rstrip("/")
 
 
 def save(df: DataFrame, path: str | None = None, by: tuple = ()) -> DataFrame:
