@@ -598,16 +598,16 @@ def _(spark, d):
 _SPOTS = ", ".join(f"('0x' || substr(md5(term), {1 + 7 * i}, 7))::BIGINT % 1024" for i in range(4))
 _SIG = INC + (
     f", spots AS (SELECT DISTINCT doc_id, unnest([{_SPOTS}]) AS spot FROM inc)"
-    f", asked AS (SELECT DISTINCT unnest([{_SPOTS}]) AS spot FROM freq WHERE rnk IN (50, 900))"
+    f", asked AS (SELECT DISTINCT unnest([{_SPOTS}]) AS spot FROM freq WHERE rnk IN (20, 40))"
     ", cand AS (SELECT doc_id FROM spots WHERE spot IN (SELECT spot FROM asked) GROUP BY doc_id HAVING count(*) = (SELECT count(*) FROM asked))"
-    ", truth AS (SELECT doc_id FROM inc JOIN freq USING (term) WHERE rnk IN (50, 900) GROUP BY doc_id HAVING count(*) = 2)"
+    ", truth AS (SELECT doc_id FROM inc JOIN freq USING (term) WHERE rnk IN (20, 40) GROUP BY doc_id HAVING count(*) = 2)"
 )
 
 
 def _signed(spark, d):
     c = Collection(spark, d)
     rows = c._kept("signature_file", lambda: signature_file.build_signatures(c.inc(), c.docs()))
-    return c, signature_file.candidates(rows, c.terms(50, 900))
+    return c, signature_file.candidates(rows, c.terms(20, 40))
 
 
 @query("sigfile_candidates", "SELECT doc_id FROM cand", _SIG)
@@ -618,13 +618,13 @@ def _(spark, d):
 @query("sigfile_search_verified", "SELECT doc_id FROM truth", _SIG)
 def _(spark, d):
     c, found = _signed(spark, d)
-    return signature_file.verified(found, c.docs(), c.terms(50, 900))
+    return signature_file.verified(found, c.docs(), c.terms(20, 40))
 
 
 @query("false_drops", "SELECT (SELECT count(*) FROM truth) AS hits, (SELECT count(*) FROM cand) - (SELECT count(*) FROM truth) AS wrong, 0::BIGINT AS missed", _SIG)
 def _(spark, d):
     c, found = _signed(spark, d)
-    return search.accuracy(found, search.scan_search(c.docs(), c.terms(50, 900)))
+    return search.accuracy(found, search.scan_search(c.docs(), c.terms(20, 40)))
 
 
 @query("hash_lexicon_lookup", "SELECT term, df FROM freq WHERE rnk IN (1, 77, 5000)", FREQ)
