@@ -65,13 +65,20 @@ def more_bits(h: np.ndarray, k: int) -> np.ndarray:
 
 
 def minimisers(h: np.ndarray, width: int, gram: int) -> tuple[np.ndarray, np.ndarray]:
-    """The grams' hashes, and for every window of `width` words the position it selects."""
+    """The grams' hashes, and for every window of `width` words the (first) position it selects: the
+    least of two overlapping runs of the greatest power of two, so that memory is linear in the text."""
     g = run_hashes(h, gram)
     span = width - gram + 1
-    if len(g) < span:
+    n = len(g) - span + 1
+    if n <= 0:
         return g, np.zeros(0, np.int64)
-    windows = np.lib.stride_tricks.sliding_window_view(g, span)
-    return g, np.argmin(windows, axis=1) + np.arange(len(windows))
+    at, size = np.arange(len(g)), 1
+    while size < span:
+        step = min(size, span - size)
+        left, right = at[:-step], at[step:]
+        at = np.where(g[right] < g[left], right, left)
+        size += step
+    return g, at
 
 
 def _words(text: str) -> list[bytes]:

@@ -95,3 +95,17 @@ def test_further_bits_are_independent():
     more = sd.more_bits(h, 50).astype(np.int64) & 0xFFFF
     main = (sd.run_hashes(h, 50) & np.uint64(0xFFFF)).astype(np.int64)
     assert abs(np.corrcoef(more, main)[0, 1]) < 0.03 and len(np.unique(sd.more_bits(h, 50))) > 19_900
+
+
+def test_minimisers_are_the_first_smallest_and_take_linear_memory():
+    import tracemalloc
+
+    rng = np.random.default_rng(5)
+    for n, kinds, width, gram in ((0, 9, 50, 8), (49, 9, 50, 8), (50, 9, 50, 8), (400, 2**60, 50, 8), (400, 1, 50, 8), (60, 3, 8, 8), (300, 4, 9, 2)):
+        g, at = sd.minimisers(rng.integers(0, kinds, n).astype(np.uint64), width, gram)
+        span = width - gram + 1
+        assert at.tolist() == [i + int(np.argmin(g[i : i + span])) for i in range(max(0, n - width + 1))]
+    tracemalloc.start()
+    sd.minimisers(rng.integers(0, 2**63, 10**6).astype(np.uint64), 50, 8)
+    assert tracemalloc.get_traced_memory()[1] < 100 * 10**6
+    tracemalloc.stop()
