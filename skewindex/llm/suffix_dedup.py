@@ -151,17 +151,19 @@ def _neighbours(batches):
 
 
 def _merge(width: int):
+    """Of the windows of each text, as sorted `pos` and the documents `first`, the maximal spans. The
+    arrays stay arrays: an object per window would take some hundred bytes each."""
+
     def merge(batches):
+        release()
         for pdf in batches:
             rows = []
-            for doc_id, found in zip(pdf.doc_id, pdf.found, strict=True):
-                spans = []
-                for x in found:
-                    if spans and x["pos"] <= spans[-1]["stop"]:
-                        spans[-1]["stop"] = x["pos"] + width
-                    else:
-                        spans.append({"start": x["pos"], "stop": x["pos"] + width, "first_doc_id": x["first_doc_id"]})
-                rows.append((doc_id, spans))
+            for doc_id, pos, first in zip(pdf.doc_id, pdf.pos, pdf["first"], strict=True):
+                pos = np.asarray(pos)
+                new = np.flatnonzero(np.diff(pos) > width) + 1
+                begin, end = np.append(0, new), np.append(new, len(pos)) - 1
+                spans = zip(pos[begin].tolist(), (pos[end] + width).tolist(), np.asarray(first)[begin].tolist(), strict=True)
+                rows.append((doc_id, [dict(zip(("start", "stop", "first_doc_id"), x, strict=True)) for x in spans]))
             yield pd.DataFrame(rows, columns=["doc_id", "spans"])
 
     return merge
@@ -229,6 +231,7 @@ def repeated_spans(docs: DataFrame, width: int = 50, gram: int = GRAM, hot: int
     return (
         found.groupBy("doc_id")
         .agg(F.sort_array(F.collect_set(F.struct("pos", "first_doc_id"))).alias("found"))
+        .select("doc_id", "found.pos", F.col("found.first_doc_id").alias("first"))
         .mapInPandas(_merge(width), f"doc_id long, spans {SPANS}")
         .join(reps, "doc_id")
         .select("doc_id", "fp", "spans")
