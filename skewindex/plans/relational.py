@@ -20,8 +20,8 @@ from skewindex.streaming import insertion, state
 
 
 def _events(spark, d):
-    path = f"{d}/events.parquet"
-    stream = spark.readStream.schema(spark.read.parquet(path).schema).option("pathGlobFilter", "events.parquet").parquet(d)
+    # As a pattern the path may name a file, which a stream does not take otherwise, or a folder of files.
+    stream = spark.readStream.schema(spark.read.parquet(f"{d}/events.parquet").schema).parquet(f"{d}/events.parque[t]")
     return stream.withColumn("ts", F.col("ts").cast("timestamp"))
 
 
@@ -87,7 +87,8 @@ def _(spark, d):
 def _(spark, d):
     events = _events(spark, d)
     twice = events.select("event_id", "ts").withColumn("again", F.explode(F.array(F.lit(1), F.lit(2)))).withWatermark("ts", "3650 days")
-    out = insertion.run_to_memory(twice.dropDuplicatesWithinWatermark(["event_id"]), _name())
+    once = twice.dropDuplicatesWithinWatermark(["event_id"]).select("event_id")
+    out = insertion.run_to_files(once, f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}")
     return out.agg(F.count("*").alias("n"))
 
 
