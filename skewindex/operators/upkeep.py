@@ -38,12 +38,31 @@ def _bits_of(index: ix.Index, down: DataFrame) -> DataFrame:
     if index.kind == "static":
         words = index.matrix.join(F.broadcast(down), F.col("slot") == F.col("old_slot"))
         return bits.decode_words(words.select("term_id", "w", "word"))
+    if index.r > ix.WIDE:
+        return ix.signature_bits(index.matrix).join(down, F.col("slot") == F.col("old_slot")).select("term_id", "doc_ord")
     # One row, of at most as many entries as a signature has bits.
     asked = down.agg(F.collect_list(F.struct("old_slot", "term_id")).alias("asked"))
     held = F.expr("filter(asked, x -> getbit(sig[cast(x.old_slot div 64 as int)], cast(x.old_slot % 64 as int)) = 1)")
     return index.matrix.crossJoin(F.broadcast(asked)).select("doc_ord", F.explode(held).alias("x")).select("x.term_id", "doc_ord")
 
 
+def _masked(index: ix.Index, risen: DataFrame, down: DataFrame, width: int) -> DataFrame:
+    """Signature rows with the bits of `down` cleared by one mask and those of `risen` set."""
+    one = index.doc_map.sparkSession.range(1).select(F.col("id").alias("doc_ord"))
+    clear = ix.signatures(down.select(F.lit(0).cast("long").alias("doc_ord"), F.col("old_slot").alias("slot")), one, width).select(F.col("sig").alias("clear"))
+    put = ix.signatures(risen, risen.select("doc_ord").distinct(), width).select("doc_ord", F.col("sig").alias("put"))
+    n = max(1, -(-width // 64))
+    sig = F.expr(f"transform(sequence(0, {n - 1}), k -> (coalesce(get(sig, k), 0L) & ~clear[k]) | coalesce(get(put, k), 0L))")
+    return index.matrix.crossJoin(F.broadcast(clear)).join(put, "doc_ord", "left").select("doc_ord", "epoch", sig.alias("sig"))
+
+
+def _redrawn(index: ix.Index, risen: DataFrame, down: DataFrame, width: int) -> DataFrame:
+    """The same for rows of more than WIDE bits, whose mask would be as long as the vocabulary: from single bits."""
+    still = ix.signature_bits(index.matrix).join(down.select(F.col("old_slot").alias("slot")), "slot", "left_anti")
+    rows = still.select("doc_ord", "slot").unionByName(risen.select("doc_ord", "slot"))
+    return ix.signatures(rows, index.doc_map, width).join(index.matrix.select("doc_ord", "epoch"), "doc_ord").select("doc_ord", "epoch", "sig")
+
+
 def reorganize(index: ix.Index, ranked: DataFrame, r: int) -> ix.Index:
     """The index with the terms of rank up to r frequent. Only terms that change their class move:
     lists become bits, bits become lists; all other lists and slices stay as they are."""
@@ -61,12 +80,7 @@ def reorganize(index: ix.Index, ranked: DataFrame, r: int) -> ix.Index:
     else:
         records = ix.chained_lists(fallen, index.record).withColumn("epoch", F.lit(0).cast("long"))
         lists = kept.unionByName(records.select(*index.lists.columns))
-        one = index.doc_map.sparkSession.range(1).select(F.col("id").alias("doc_ord"))
-        clear = ix.signatures(down.select(F.lit(0).cast("long").alias("doc_ord"), F.col("old_slot").alias("slot")), one, width).select(F.col("sig").alias("clear"))
-        put = ix.signatures(risen, risen.select("doc_ord").distinct(), width).select("doc_ord", F.col("sig").alias("put"))
-        n = max(1, -(-width // 64))
-        sig = F.expr(f"transform(sequence(0, {n - 1}), k -> (coalesce(get(sig, k), 0L) & ~clear[k]) | coalesce(get(put, k), 0L))")
-        matrix = index.matrix.crossJoin(F.broadcast(clear)).join(put, "doc_ord", "left").select("doc_ord", "epoch", sig.alias("sig"))
+        matrix = _redrawn(index, risen, down, width) if width > ix.WIDE else _masked(index, risen, down, width)
     lists = save(lists)
     tails = None if index.tails is None else save(lists.groupBy("term_id").agg(F.sum("n").alias("total")))
     return replace(index, r=width, lexicon=lexicon.drop("was", "old_slot").select(*index.lexicon.columns), lists=lists, matrix=save(matrix), tails=tails)
