@@ -6,7 +6,7 @@ from skewindex.plans.registry import ORACLES, QUERIES
 from tests.helpers import from_spark, from_sql
 
 
-@pytest.mark.parametrize("name", ["paper_dynamic_table"])
+@pytest.mark.parametrize("name", ["paper_static_table", "paper_dynamic_table"])
 def test_figures_follow_the_documents(spark, smoke_dir, tmp_path, name):
     spark.read.parquet(f"{smoke_dir}/documents.parquet").where("doc_id % 2 = 0").write.parquet(f"{tmp_path}/documents.parquet")
     half = from_spark(QUERIES[name](spark, str(tmp_path)))
